@@ -12,9 +12,35 @@ from treebasin.llm.decontamination import decontaminate
 from treebasin.llm.exact_dedup import exact_dedup
 from treebasin.llm.sharding import shard_of, shard_records
 from treebasin.llm.simhash_trie import simhash_components
+from treebasin.llm.substring_dedup import remove_repeats
 from treebasin.session import materialise
 
 
+def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = remove_repeats(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_words", "n_removed", F.sha2("kept", 256).alias("kept_sha256"))
+
+
+OP2_SQL = r"""
+WITH d AS (SELECT doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') AS w FROM documents),
+g AS (
+  SELECT doc_id, s, md5(array_to_string(w[s : s + 49], ' ')) AS h
+  FROM (SELECT doc_id, w, unnest(generate_series(1, len(w) - 49)) AS s FROM d WHERE len(w) >= 50)),
+low AS (SELECT h, min(doc_id) AS m FROM g GROUP BY h),
+gone AS (
+  SELECT doc_id, list(DISTINCT place) AS places
+  FROM (SELECT doc_id, unnest(generate_series(s, s + 49)) AS place FROM g JOIN low USING (h) WHERE doc_id > m) GROUP BY doc_id),
+each AS (SELECT doc_id, w, coalesce(places, []) AS places FROM d LEFT JOIN gone USING (doc_id)),
+kept AS (
+  SELECT doc_id, string_agg(word, ' ' ORDER BY k) AS t
+  FROM (SELECT doc_id, unnest(w) AS word, unnest(generate_series(1, len(w))) AS k FROM each WHERE len(w) > 0)
+  WHERE NOT EXISTS (SELECT 1 FROM (SELECT doc_id AS gone_id, unnest(places) AS place FROM gone) WHERE gone_id = doc_id AND place = k)
+  GROUP BY doc_id)
+SELECT doc_id, len(w)::BIGINT AS n_words, len(places)::BIGINT AS n_removed, sha256(coalesce(t, '')) AS kept_sha256
+FROM each LEFT JOIN kept USING (doc_id)
+"""
+
+
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     out = decontaminate(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return out.select("doc_id", "n_words", "n_hit", "n_items", F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), "contaminated")
@@ -73,10 +99,11 @@ def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op2_substring_dedup": op2_substring_dedup,
     "op3_decontamination": op3_decontamination,
     "op4_sharding": op4_sharding,
     "op8_exact_dedup": op8_exact_dedup,
     "op10_simhash": op10_simhash,
 }
 
-ORACLES: dict[str, str] = {"op3_decontamination": OP3_SQL, "op8_exact_dedup": OP8_SQL}
+ORACLES: dict[str, str] = {"op2_substring_dedup": OP2_SQL, "op3_decontamination": OP3_SQL, "op8_exact_dedup": OP8_SQL}
