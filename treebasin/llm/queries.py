@@ -10,6 +10,7 @@ from pyspark.sql import functions as F
 from treebasin.llm.common import table, utf8_size
 from treebasin.llm.decontamination import decontaminate
 from treebasin.llm.exact_dedup import exact_dedup
+from treebasin.llm.html_extraction import extract_main_text
 from treebasin.llm.sharding import shard_of, shard_records
 from treebasin.llm.simhash_trie import simhash_components
 from treebasin.llm.substring_dedup import remove_repeats
@@ -105,6 +106,10 @@ WINDOW same AS (PARTITION BY coalesce(text, ''))
 """
 
 
+def op9_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return extract_main_text(table(spark, sf_dir, "pages"))
+
+
 def op10_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_components(table(spark, sf_dir, "documents"))
 
@@ -115,6 +120,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_sharding": op4_sharding,
     "op7_toxicity": op7_toxicity,
     "op8_exact_dedup": op8_exact_dedup,
+    "op9_html_extraction": op9_html_extraction,
     "op10_simhash": op10_simhash,
 }
 
