@@ -6,14 +6,21 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
+from treebasin.operators import segment
+from treebasin.plans import methods  # noqa: F401  registers
+from treebasin.plans.shared import QUERIES, SQL
+from treebasin.sources import fixtures
+
 
 def entry(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+    """Trees of the forest: the whole method with tops as the reliable side."""
+    pts = fixtures.forest_points(spark, sf_dir)
+    return segment.find_trees(pts, "top").select("area_id", "pid", "x", "y", "z", "cid", "up", "down", "seg", "tiny")
 
 
 def queries() -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    return {}
+    return dict(QUERIES)
 
 
 def oracle_sql() -> dict[str, str]:
-    return {}
+    return dict(SQL)
