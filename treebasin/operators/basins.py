@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treebasin.operators.graph import length
+from treebasin.operators.unions import SMALL, jump
 from treebasin.session import discard, materialise
 
 
@@ -37,13 +39,25 @@ def minima(pts: DataFrame, arcs: DataFrame) -> DataFrame:
     return pts.join(arcs.where(_lower()).select(F.col("p").alias("pid")).distinct(), "pid", "left_anti")
 
 
-def chase(parents: DataFrame, node: str = "pid", to: str = "parent", max_rounds: int = 40) -> DataFrame:
+def _jump_in_one_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    batches = list(batches)
+    if not batches:
+        return
+    got = pa.Table.from_batches(batches)
+    n, t = got["n"].to_numpy(), got["t"].to_numpy()
+    yield pa.record_batch([pa.array(n), pa.array(jump(n, t))], ["n", "root"])
+
+
+def chase(parents: DataFrame, node: str = "pid", to: str = "parent", max_rounds: int = 40, small: int = SMALL) -> DataFrame:
     """(node, root): follows pointers to their ends by jumping, two jumps a round.
 
-    Only rows that have not arrived are joined; a round's table is written to the scratch area and the one before
+    A table of at most ``small`` rows, by count, is worked off by one task instead, with the same result. Otherwise only rows that have not arrived are joined; a round's table is written to the scratch area and the one before
     goes. Rounds: half the binary logarithm of the longest descent.
     """
     work = materialise(parents.select(F.col(node).alias("n"), F.col(to).alias("t"), (F.col(node) == F.col(to)).alias("done")), "pointers")
+    if work.count() <= small:
+        longs = work.select(F.col("n").cast("long").alias("n"), F.col("t").cast("long").alias("t"))
+        return longs.coalesce(1).mapInArrow(_jump_in_one_task, "n long, root long").withColumnRenamed("n", node)
     for _ in range(max_rounds):
         if work.where("not done").isEmpty():
             return work.select(F.col("n").alias(node), F.col("t").alias("root"))

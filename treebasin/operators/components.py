@@ -2,9 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treebasin.operators.unions import SMALL, Union
 from treebasin.session import discard, materialise
 
 
@@ -28,11 +33,24 @@ def _mark(edges: DataFrame) -> tuple:
     return tuple(row)
 
 
-def connected_components(edges: DataFrame, src: str = "u", dst: str = "v", max_rounds: int = 60) -> DataFrame:
+def _in_one_task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    batches = list(batches)
+    if not batches:
+        return
+    got = pa.Table.from_batches(batches)
+    u, v = got["u"].to_numpy(), got["v"].to_numpy()
+    nodes, at = np.unique(np.concatenate((u, v)), return_inverse=True)
+    sets = Union(len(nodes))
+    sets.link(at[: len(u)], at[len(u) :])
+    yield pa.record_batch([pa.array(nodes), pa.array(nodes[sets.parent])], ["node", "component"])
+
+
+def connected_components(edges: DataFrame, src: str = "u", dst: str = "v", max_rounds: int = 60, small: int = SMALL) -> DataFrame:
     """(node, component) for every node that has an edge; the component is its smallest node.
 
     Logarithmic rounds over an edge table that never grows; each round is written to the shared
-    scratch area. Null ends and loops are ignored. Nodes without edges are not returned.
+    scratch area. An edge table of at most ``small`` rows, by count, is worked off by one task instead, with the
+    same result. Null ends and loops are ignored. Nodes without edges are not returned.
     """
     work = (
         edges.select(F.greatest(src, dst).alias("u"), F.least(src, dst).alias("v"))
@@ -41,6 +59,9 @@ def connected_components(edges: DataFrame, src: str = "u", dst: str = "v", max_r
     )
     work = materialise(work, "edges")
     mark = _mark(work)
+    if mark[0] <= small:
+        longs = work.select(F.col("u").cast("long").alias("u"), F.col("v").cast("long").alias("v"))
+        return longs.coalesce(1).mapInArrow(_in_one_task, "node long, component long")
     for _ in range(max_rounds):
         if mark[0] == 0:
             break
