@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 
 from treebasin.operators import segment
-from treebasin.plans import methods, surround  # noqa: F401  registers
+from treebasin.plans import files, methods, surround  # noqa: F401  registers
 from treebasin.plans.shared import QUERIES, SQL
 from treebasin.sources import fixtures
 
