@@ -7,6 +7,7 @@ from collections.abc import Sequence
 import pandas as pd
 from pyspark.sql import Column, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def in_ring(x: str, y: str, ring: Sequence[tuple[int, int]]) -> Column:
@@ -38,13 +39,13 @@ def hull_area(xs: Sequence[int], ys: Sequence[int]) -> float:
     return abs(sum(a[0] * b[1] - b[0] * a[1] for a, b in zip(ring, [*ring[1:], ring[0]], strict=True))) / 2
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def crown_area(x: pd.Series, y: pd.Series) -> float:
     """Grouped aggregate: ground area under a crown."""
     return hull_area(x.tolist(), y.tolist())
 
 
-@F.udtf(returnType="cx: bigint, cy: bigint")
+@F.udtf(returnType=T.StructType([T.StructField("cx", T.LongType()), T.StructField("cy", T.LongType())]))
 class NeighbourCells:
     """Table function: the nine cells around a position."""
 
