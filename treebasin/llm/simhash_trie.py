@@ -10,6 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treebasin.operators.components import connected_components
+from treebasin.operators.unions import Union
 from treebasin.session import materialise
 
 BITS = 64
@@ -74,24 +75,6 @@ def _split(keys: np.ndarray, lo: np.ndarray, hi: np.ndarray, depth: int) -> np.n
     return left
 
 
-class _Union:
-    """Disjoint sets over 0..n-1 that take many links at once; every root is the smallest of its set."""
-
-    def __init__(self, n: int) -> None:
-        self.parent = np.arange(n)
-
-    def link(self, a: np.ndarray, b: np.ndarray) -> None:
-        while True:
-            ra, rb = self.parent[a], self.parent[b]
-            apart = ra != rb
-            if not apart.any():
-                return
-            a, b, ra, rb = a[apart], b[apart], ra[apart], rb[apart]
-            np.minimum.at(self.parent, np.maximum(ra, rb), np.minimum(ra, rb))
-            while (up := self.parent[self.parent]).tobytes() != self.parent.tobytes():
-                self.parent = up
-
-
 def trie_links(keys: np.ndarray, roots: np.ndarray, budget: int, depth: int) -> np.ndarray:
     """Joins tries with themselves; for each key the smallest key index that links lead to.
 
@@ -101,7 +84,7 @@ def trie_links(keys: np.ndarray, roots: np.ndarray, budget: int, depth: int) ->
     pairs lie on a stack, so memory follows the depth, not the number of pairs; pairs whose leaves
     are already joined add no work to the result.
     """
-    sets = _Union(len(keys))
+    sets = Union(len(keys))
     many = np.diff(roots) > 1
     lo, hi = roots[:-1][many], roots[1:][many]
     stack = [(depth, lo, hi, lo, hi, np.zeros(len(lo), np.int64))]

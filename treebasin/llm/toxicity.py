@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 #: Longest piece the kernel sees; longer tokens are covered by overlapping pieces.
 PIECE, STRIDE = 24, 12
 _EDGE = re.compile(r"^\W+|\W+$")
-_SPACED = re.compile(r"(?<!\S)(?:\w[ \t]){2,}\w(?!\S)")
+_SPACED = re.compile(r"(?<!\S)(?:\w[ \t]){2,}\w(?!\w)")
 _CACHE = 400_000
 
 
