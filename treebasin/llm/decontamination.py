@@ -81,7 +81,7 @@ def _agree(a: str, b: str, steps: int, sign: int) -> Column:
 def _blocks(items: DataFrame, item_id: str, text_col: str) -> tuple[DataFrame, int]:
     """Items with words and a row key, and into how many blocks they are dealt."""
     worded = items.select(F.col(item_id).alias("item_id"), index_words(F.col(text_col)).alias("words")).where(F.size("words") > 0)
-    worded = materialise(worded.distinct().withColumn("key", F.xxhash64("item_id", "words")), "items")
+    worded = worded.distinct().withColumn("key", F.xxhash64("item_id", "words"))
     tokens = worded.agg(F.coalesce(F.sum(F.size("words")), F.lit(0))).first()[0]
     return worded, -(-int(tokens) // BLOCK_TOKENS)
 
@@ -103,8 +103,8 @@ def phrase_matches(docs: DataFrame, items: DataFrame, size: int = 10, id_col: st
         if not vocabulary:
             found.append(None)
         else:
-            freq = materialise(term_counts(words, vocabulary), "freq")
-            anchors = materialise(_anchors(part, freq, size), "anchors")
+            freq = materialise(term_counts(words, vocabulary).coalesce(1), "freq")
+            anchors = materialise(_anchors(part, freq, size).coalesce(1), "anchors")  # bounded by the block
             terms = [r[0] for r in anchors.select("term").distinct().collect()]
             index = materialise(words.select("id", F.size("words").cast("long").alias("n_words"), postings(F.col("words"), terms, size - 1).alias("post")), "postings")
             lengths = lengths or index.select("id", "n_words")
@@ -129,9 +129,9 @@ def proximity_matches(docs: DataFrame, items: DataFrame, span: int, id_col: str
     for b in range(max(n_blocks, 1)):
         part = worded.where(F.pmod("key", F.lit(max(n_blocks, 1))) == b)
         vocabulary = [r[0] for r in part.select(F.explode("words")).distinct().collect()]
-        freq = materialise(term_counts(words, vocabulary), "freq")
+        freq = materialise(term_counts(words, vocabulary).coalesce(1), "freq")
         rare = part.select("key", F.explode("words").alias("term")).join(F.broadcast(freq), "term", "left").groupBy("key").agg(F.min(F.struct(F.coalesce("freq", F.lit(0)), "term"))["term"].alias("term"))
-        sought = materialise(rare.join(part, "key").select("item_id", "term", F.array_distinct("words").alias("all")), "sought")
+        sought = materialise(rare.join(part, "key").select("item_id", "term", F.array_distinct("words").alias("all")).coalesce(1), "sought")
         terms = [r[0] for r in sought.select("term").distinct().collect()]
         near = words.select("id", F.inline(postings(F.col("words"), terms, span))).join(F.broadcast(sought), "term")
         seen = F.concat(F.array("term"), "before", "after")
