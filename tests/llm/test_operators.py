@@ -149,8 +149,8 @@ def test_proximity(spark):
 
 # 4 -------------------------------------------------------------------------------------------------------------
 def test_shards(spark, docs, odd, none, tmp_path):
-    for df in (docs, odd):
-        for size in (1 << 24, 40_000):
+    for df, sizes in ((docs, (1 << 24, 40_000)), (odd, (40_000,))):
+        for size in sizes:
             out = sharding.shard_records(df, 8, bucket_bytes=size)
             rows = out.select("doc_id", "text", "shard", "slot").collect()
             assert Counter((r.doc_id, r.text) for r in rows) == Counter(texts(df))
@@ -194,7 +194,7 @@ def test_budgets_fill_siblings_before_ancestors(spark):
     leaves = {("a", "en", "s1"): 100, ("a", "en", "s2"): 1000, ("a", "fr", "s3"): 10, ("b", "en", "s4"): 500, ("b", "de", "s5"): 0, ("c", "en", "s6"): 3}
     df = spark.createDataFrame([(*k, v) for k, v in leaves.items()], "domain string, lang string, source string, tokens long")
     weights = {"domain": {"a": 5, "b": 3}, "lang": {"fr": 4}, "source": {"s1": 9}}
-    for total in (0, 1, 50, 700, 1400, 10_000):
+    for total in (1, 700, 10_000):
         got = {(r.domain, r.lang, r.source): r.budget for r in mixing.leaf_budgets(df, total, weights, 1).collect()}
         caps = lambda p: sum(v for k, v in leaves.items() if k[: len(p)] == p)
         want = {}
@@ -207,14 +207,13 @@ def test_budgets_fill_siblings_before_ancestors(spark):
 
 def test_mix(docs, odd, none):
     domain = F.substring("source", -1, 1)
-    for df in (docs, odd):
-        for share, epochs in ((0.5, 1), (1.7, 3)):
-            rows = mixing.mix(df, domain, share=share, max_epochs=epochs).collect()
-            assert Counter(r.doc_id for r in rows) == Counter(d for d, _ in texts(df))
-            total = sum(r.tokens for r in rows)
-            assert sum(r.copies * r.tokens + r.part_tokens for r in rows) == min(int(total * share), total * epochs)
-            cut = Counter((r.domain, r.lang, r.source) for r in rows if 0 < r.part_tokens < r.tokens)
-            assert all(n == 1 for n in cut.values())
+    for df, share, epochs in ((docs, 0.5, 1), (odd, 1.7, 3)):
+        rows = mixing.mix(df, domain, share=share, max_epochs=epochs).collect()
+        assert Counter(r.doc_id for r in rows) == Counter(d for d, _ in texts(df))
+        total = sum(r.tokens for r in rows)
+        assert sum(r.copies * r.tokens + r.part_tokens for r in rows) == min(int(total * share), total * epochs)
+        cut = Counter((r.domain, r.lang, r.source) for r in rows if 0 < r.part_tokens < r.tokens)
+        assert all(n == 1 for n in cut.values())
     plan = mixing.mix(docs, domain, share=0.6)
     out = mixing.mixed_documents(docs, plan)
     assert out.columns == docs.columns

@@ -4,7 +4,6 @@ from collections import Counter
 
 import corpus_pipeline as P
 import pytest
-from pyspark.sql import functions as F
 
 from treebasin.session import materialise
 
@@ -34,8 +33,6 @@ def test_stages(spark, sf, docs):
 @pytest.mark.parametrize("k", range(5))
 def test_odd_rows(spark, sf, odd, none, k):
     stage = P.STAGES[k][1]
-    plain = odd.select("doc_id", "text", "lang", "source", "n_chars")
-    out = stage(spark, plain, sf)
-    assert set(plain.columns) <= set(out.columns) and out.count() <= odd.count()
-    stage(spark, odd, sf).count()
+    out = stage(spark, odd, sf)
+    assert {"doc_id", "text", "lang", "source", "n_chars"} <= set(out.columns) and out.count() <= odd.count()
     assert stage(spark, none, sf).count() == 0

@@ -161,8 +161,8 @@ def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str =
     Blocks that structure marks as menus, headers, footers, sidebars, notices, adverts, forms, comments, scripts or
     styles go. A page that declares an article keeps its article's blocks, one that declares a main part keeps that,
     repeated elsewhere or not. All other pages go through the host suffix array: their token streams are concatenated
-    per host, substrings of ``size`` tokens or more on ``min_pages`` distinct pages are found, and runs covered by
-    them leave their blocks. A large host is dealt into groups of about ``group_pages`` pages; each
+    per host, substrings of ``size`` tokens or more on ``min_pages`` distinct pages are found, and what they cover leaves: blocks
+    that they cover whole, also together with their neighbours, and runs within a block. A large host is dealt into groups of about ``group_pages`` pages; each
     group's suffix array gives classes with their page counts, these are summed over the host's groups, and what is
     repeated there goes back to every group: the result does not depend on the dealing.
 
@@ -206,15 +206,20 @@ def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str =
         for page_id, url, found in zip(got["id"].to_pylist(), got["url"].to_pylist(), got["texts"].to_pylist(), strict=True):
             words = [t.split() for t in found]
             n = [len(w) for w in words]
-            hit = np.isin(roll(_hashes(" ".join(found).encode(), seen), size), known)
-            gone = np.zeros(sum(n) + 1, np.int64)
-            starts = np.flatnonzero(hit)
-            np.add.at(gone, starts, 1)
-            np.add.at(gone, starts + size, -1)
-            covered = np.cumsum(gone)[:-1] > 0
+            hit = np.flatnonzero(np.isin(roll(_hashes(" ".join(found).encode(), seen), size), known))
+            block = np.repeat(np.arange(len(n)), n)
+            inside = hit[block[hit] == block[hit + size - 1]]
+
+            def covered(starts: np.ndarray, total: int = len(block)) -> np.ndarray:
+                gone = np.zeros(total + 1, np.int64)
+                np.add.at(gone, starts, 1)
+                np.add.at(gone, starts + size, -1)
+                return np.cumsum(gone)[:-1] > 0
+
+            whole, own = covered(hit), covered(inside)
             kept, a = [], 0
             for w, k in zip(words, n, strict=True):
-                left = " ".join(x for x, c in zip(w, covered[a : a + k], strict=True) if not c)
+                left = "" if whole[a : a + k].all() else " ".join(x for x, c in zip(w, own[a : a + k], strict=True) if not c)
                 a += k
                 if left:
                     kept.append(left)
