@@ -182,8 +182,8 @@ for _mode in ("ordered", "elder"):
     ("th", "SELECT unnest([0.0, 0.1, 0.3, 0.5, 0.7, 1.0])::DOUBLE AS theta"),
     ("ok", "SELECT theta, a, b FROM one_s JOIN span USING (area_id), th WHERE theta > 0 AND (theta >= 1 OR pers <= lo + (hi - lo) * theta)"),
     ("und", "SELECT theta, a AS u, b AS v FROM ok UNION SELECT theta, b, a FROM ok"),
-    ("c_reach", "SELECT theta, root AS n, root AS m FROM one_t, th UNION SELECT r.theta, e.v, r.m FROM c_reach r JOIN und e ON e.u = r.n AND e.theta = r.theta"),
-    ("lowest", "SELECT theta, n, min(m) AS m FROM c_reach GROUP BY ALL")], "SELECT theta, count(DISTINCT m) AS regions FROM lowest GROUP BY theta"))
+    ("c_walk", "SELECT theta, root AS n, root AS m FROM one_t, th UNION SELECT r.theta, e.v, r.m FROM c_walk r JOIN und e ON e.u = r.n AND e.theta = r.theta"),
+    ("lowest", "SELECT theta, n, min(m) AS m FROM c_walk GROUP BY ALL")], "SELECT theta, count(DISTINCT m) AS regions FROM lowest GROUP BY theta"))
 def theta_sweep(spark, sf):
     scored, tops, _ = segment.cluster_pairs(based(spark, sf))
     return persist.sweep(scored, tops, [0.0, 0.1, 0.3, 0.5, 0.7, 1.0])

@@ -62,11 +62,11 @@ def roots(name: str, par: str, node: str = "pid", to: str = "parent") -> list[tu
 
 
 def components(name: str, nodes: str, edges: str) -> list[tuple[str, str]]:
-    """(n, component) by reachability; ``nodes``(root), ``edges``(a, b)."""
+    """(n, component): the smallest label runs along the edges, one row a node; ``nodes``(root), ``edges``(a, b)."""
     return [
         (f"{name}_und", f"SELECT a AS u, b AS v FROM {edges} UNION SELECT b, a FROM {edges}"),
-        (f"{name}_reach", f"SELECT root AS n, root AS m FROM {nodes} UNION SELECT e.v, r.m FROM {name}_reach r JOIN {name}_und e ON e.u = r.n"),
-        (name, f"SELECT n, min(m) AS component FROM {name}_reach GROUP BY n"),
+        (f"{name}_reach", f"SELECT root, root FROM {nodes} UNION (SELECT DISTINCT ON (u.n) u.n, v.m FROM recurring.{name}_reach u JOIN {name}_und e ON e.u = u.n JOIN {name}_reach v ON v.n = e.v WHERE v.m < u.m ORDER BY u.n, v.m)"),
+        (name, f"SELECT n, m AS component FROM {name}_reach"),
     ]
 
 
@@ -123,7 +123,9 @@ def watershed(shape: str = "cone") -> list[tuple[str, str]]:
 def pairs1(shape: str = "cone") -> list[tuple[str, str]]:
     return [
         *watershed(shape), ("tops", "SELECT r.root, f FROM rt r JOIN dens d ON d.pid = r.pid WHERE r.pid = r.root"),
-        ("pairs", "SELECT area_id, least(x.root, y.root) AS a, greatest(x.root, y.root) AS b, min(greatest(p_f, q_f)) AS smin, max(greatest(p_f, q_f)) AS smax, count(*) AS n_edges FROM arcs JOIN rt x ON x.pid = p JOIN rt y ON y.pid = q WHERE p < q AND x.root <> y.root GROUP BY ALL"),
+        ("e1", "SELECT a.area_id, q, p_f, q_f, x.root AS ra FROM arcs a JOIN rt x ON x.pid = p WHERE p < q"),
+        ("e2", "SELECT e1.area_id, p_f, q_f, ra, y.root AS rb FROM e1 JOIN rt y ON y.pid = q"),
+        ("pairs", "SELECT area_id, least(ra, rb) AS a, greatest(ra, rb) AS b, min(greatest(p_f, q_f)) AS smin, max(greatest(p_f, q_f)) AS smax, count(*) AS n_edges FROM e2 WHERE ra <> rb GROUP BY ALL"),
     ]
 
 
@@ -151,7 +153,10 @@ def side(f: str, theta: float) -> list[tuple[str, str]]:
     return [
         *parents(n, "tall", "arcs2", f, SPACE), *roots(f"{n}_rt", f"{n}_par"),
         (f"{n}_tops", f"SELECT r.root, t.{f} AS f FROM {n}_rt r JOIN tall t ON t.pid = r.pid WHERE r.pid = r.root"),
-        (f"{n}_pairs", f"SELECT area_id, cid, least(x.root, y.root) AS a, greatest(x.root, y.root) AS b, min(greatest(p_{f}, q_{f})) AS smin, max(greatest(p_{f}, q_{f})) AS smax FROM arcs2 JOIN {n}_rt x ON x.pid = p JOIN {n}_rt y ON y.pid = q WHERE p < q AND x.root <> y.root GROUP BY ALL"),
+        # one join after another: the planner knows nothing of a recursive table's size
+        (f"{n}_e1", f"SELECT area_id, cid, q, p_{f}, q_{f}, x.root AS ra FROM arcs2 JOIN {n}_rt x ON x.pid = p WHERE p < q"),
+        (f"{n}_e2", f"SELECT area_id, cid, p_{f}, q_{f}, ra, y.root AS rb FROM {n}_e1 JOIN {n}_rt y ON y.pid = q"),
+        (f"{n}_pairs", f"SELECT area_id, cid, least(ra, rb) AS a, greatest(ra, rb) AS b, min(greatest(p_{f}, q_{f})) AS smin, max(greatest(p_{f}, q_{f})) AS smax FROM {n}_e2 WHERE ra <> rb GROUP BY ALL"),
         *premerged(n, f"{n}_pairs", f"{n}_tops", "area_id, cid"),
         (f"{n}_cut", f"SELECT area_id, cid, min(pers) AS lo, max(pers) AS hi FROM {n}_s GROUP BY ALL"),
         (f"{n}_merge", f"SELECT a, b FROM {n}_s JOIN {n}_cut USING (area_id, cid) WHERE coalesce((pers - lo) / nullif(hi - lo, 0), 0) < {theta}"),
@@ -169,7 +174,12 @@ def trees(shape: str, dominant: str) -> list[tuple[str, str]]:
 
 
 def query(parts: list[tuple[str, str]], final: str) -> str:
-    body = ",\n".join(f"{n} AS {'' if n.endswith(('_walk', '_reach')) else 'MATERIALIZED '}({b})" for n, b in parts)
+    def head(n: str) -> str:
+        if n.endswith("_reach"):
+            return f"{n}(n, m) USING KEY (n) AS"
+        return f"{n} AS" if n.endswith("_walk") else f"{n} AS MATERIALIZED"
+
+    body = ",\n".join(f"{head(n)} ({b})" for n, b in parts)
     return f"WITH RECURSIVE {body}\n{final}"
 
 
