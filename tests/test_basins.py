@@ -5,7 +5,8 @@ import random
 import pytest
 from pyspark.sql import functions as F
 
-from treebasin.operators import basins, graph, persist, segment, tuning
+from treebasin.functions.columns import micrometres
+from treebasin.operators import basins, graph, persist, segment, tiles, tuning
 from treebasin.operators.components import connected_components
 from treebasin.operators.grid import brute_pairs, near_pairs
 
@@ -172,3 +173,24 @@ def test_merge_is_free_of_order_and_coarser_with_theta(spark):
 @pytest.mark.parametrize("dominant,expected", [("top", (0.7, 0.1)), ("bottom", (0.1, 0.7))])
 def test_thetas(dominant, expected):
     assert tuning.thetas(dominant) == expected
+
+
+@pytest.mark.parametrize("side", [1, 3, 32])
+def test_tiles_equal_the_equi_join(spark, monkeypatch, side):
+    monkeypatch.setattr(tiles, "SIDE", side)
+    rnd = random.Random(side)
+    rows = [(k % 2, k, rnd.randrange(-900, 900), rnd.randrange(-900, 900), rnd.randrange(100), k % 3, rnd.randrange(4), float(rnd.randrange(6))) for k in range(400)]
+    rows += [(0, 400 + k, 150, -150, 5, 1, k % 2, 2.0) for k in range(3)] + [(1, 500, 90_000, 0, 5, 1, 1, 1.0), (0, 501, None, 0, 5, 1, 1, 1.0)]
+    pts = spark.createDataFrame(rows, "area_id int, pid long, x long, y long, z long, cid long, root long, f double").withColumn("r", F.lit(150).cast("long")).withColumn("h", F.lit(40).cast("long"))
+    flat, tall = near_pairs(pts, carry=("f", "root")), near_pairs(pts, ("area_id", "cid"), ("f", "root"), strict=False, tall=True)
+
+    def same(a, b):
+        got, want = (sorted(map(tuple, d.select(*sorted(b.columns)).collect())) for d in (a, b))
+        assert got == want and want
+
+    same(tiles.density_sums(pts), flat.groupBy(F.col("p").alias("pid")).agg((F.sum(micrometres(F.col("d2"))) / F.count(F.lit(1))).alias("f")))
+    for arcs, metric, keys, high in ((flat, "plane", (), False), (tall, "space", ("cid",), True)):
+        same(tiles.steepest(pts, ("f",), metric, keys, high), basins.descent(pts, arcs, metric).where("slope is not null").withColumn("side", F.lit(0)))
+        same(tiles.crossings(pts, (("f", "root"),), keys, high), persist.crossing(arcs, ("area_id", *keys)).withColumn("side", F.lit(0)))
+    rung = (F.floor(F.sqrt(F.col("d2").cast("double")) / 50) + 1).cast("int")
+    same(tiles.rungs(pts, 50).groupBy("area_id", "rung").agg(F.sum("c").alias("c")), flat.groupBy("area_id", rung.alias("rung")).agg(F.count(F.lit(1)).alias("c")))

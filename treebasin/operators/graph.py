@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from treebasin.functions.columns import micrometres
+from treebasin.operators import tiles
 from treebasin.operators.grid import near_pairs
 
 
@@ -40,8 +40,7 @@ def valence(pts: DataFrame, eps: int | DataFrame) -> DataFrame:
 def density(pts: DataFrame, eps: int | DataFrame, metric: str = "plane") -> DataFrame:
     """Points with f: mean distance to the neighbours in micrometres, low where dense. A lone point gets eps."""
     pts = with_radius(pts, eps)
-    d2 = F.col("d2") if metric == "plane" else F.col("d2") + F.col("dz") * F.col("dz")
-    sums = near_pairs(pts).select("p", micrometres(d2).alias("du")).groupBy(F.col("p").alias("pid")).agg((F.sum("du") / F.count(F.lit(1))).alias("f"))
+    sums = tiles.density_sums(pts, metric)
     return pts.join(sums, "pid", "left").withColumn("f", F.coalesce("f", (F.col("r") * 1000).cast("double")))
 
 

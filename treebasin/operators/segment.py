@@ -5,8 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from treebasin.operators import basins, persist, tuning
-from treebasin.operators.graph import cylinder, density, length
+from treebasin.operators import basins, persist, tiles, tuning
+from treebasin.operators.graph import density
 from treebasin.operators.grid import near_pairs
 from treebasin.session import materialise
 
@@ -21,14 +21,15 @@ def relabel(labels: DataFrame, moves: DataFrame | None, merged: DataFrame) -> Da
 def density_basins(pts: DataFrame, eps: int | DataFrame, metric: str = "plane") -> DataFrame:
     """Points with r, f and root: the watershed of the density field."""
     field = materialise(density(pts, eps, metric), "density")
-    parents = basins.descent(field, near_pairs(field, carry=("f",)))
+    best = tiles.steepest(field, ("f",), "plane").select("pid", "parent")
+    parents = field.select("pid").join(best, "pid", "left").select("pid", F.coalesce("parent", "pid").alias("parent"))
     return materialise(field.join(basins.chase(parents), "pid"), "basins")
 
 
 def cluster_pairs(based: DataFrame, merge_flat: bool = True) -> tuple[DataFrame, DataFrame, DataFrame | None]:
     """Scored basin pairs of phase one, the minima, and moves of flat places."""
     tops = materialise(based.where("pid = root").select("root", "f"), "minima")
-    pairs = persist.crossing(near_pairs(based, carry=("f", "root")))
+    pairs = tiles.crossings(based, (("f", "root"),)).drop("side")
     if not merge_flat:
         return materialise(persist.score(pairs, tops), "pairs"), tops, None
     return persist.premerge(pairs, tops)
@@ -66,18 +67,9 @@ def side_fields(inverse: str = "reciprocal") -> tuple:
 
 def descend_both(pts: DataFrame) -> DataFrame:
     """(n, parent) for both sides from one neighbour search; node numbers are 2 pid for bottoms, 2 pid + 1 for tops."""
-    arcs = cylinder(pts, ("up", "down"))
-    ln = length("space")
-    best = []
-    for side in ("up", "down"):
-        fp, fq = F.col(f"p_{side}"), F.col(f"q_{side}")
-        lower = (fq < fp) | ((fq == fp) & (F.col("q") < F.col("p")))
-        slope = F.when(ln == 0, F.lit(0.0)).otherwise((fp - fq) / F.when(ln == 0, F.lit(1.0)).otherwise(ln))
-        best.append(F.max(F.when(lower, F.struct(slope.alias("s"), (-fq).alias("nf"), (-F.col("q")).alias("nq")))).alias(side))
-    top = arcs.groupBy(F.col("p").alias("pid")).agg(*best)
-    both = pts.select("pid").join(top, "pid", "left")
-    node = lambda k, c: (F.coalesce(-F.col(c)["nq"], F.col("pid")) * 2 + k).alias("parent")
-    return both.select(F.inline(F.array(*[F.struct((F.col("pid") * 2 + k).alias("n"), node(k, c)) for k, c in enumerate(("up", "down"))])))
+    best = tiles.steepest(pts, ("up", "down"), "space", ("cid",), True).select((F.col("pid") * 2 + F.col("side")).alias("n"), (F.col("parent") * 2 + F.col("side")).alias("to"))
+    nodes = pts.select(F.explode(F.array(F.col("pid") * 2, F.col("pid") * 2 + 1)).alias("n"))
+    return nodes.join(best, "n", "left").select("n", F.coalesce("to", "n").alias("parent"))
 
 
 def height_basins(clustered: DataFrame, inverse: str = "reciprocal") -> DataFrame:
@@ -95,11 +87,9 @@ SIDE_KEYS = ("area_id", "cid", "side")
 
 def side_pairs(based: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Crossing pairs of both sides from one neighbour search, and the minima of both."""
-    arcs = cylinder(based, ("up", "down", "up_root", "down_root")).where("p < q")
-    stacked = F.array(*[F.struct(F.lit(k).alias("side"), *[F.col(f"{e}_{c}").alias(f"{e}_{n}") for e in "pq" for c, n in ((side, "f"), (f"{side}_root", "root"))]) for k, side in enumerate(("up", "down"))])
-    rows = arcs.select("area_id", "cid", "p", "q", F.inline(F.filter(stacked, lambda s: s["p_root"] != s["q_root"])))
     tops = based.select("pid", F.inline(F.array(*[F.struct(F.lit(k).alias("side"), F.col(f"{side}_root").alias("root"), F.col(side).alias("f")) for k, side in enumerate(("up", "down"))]))).where("root = 2 * pid + side").select("root", "f")
-    return persist.crossing(rows, SIDE_KEYS), materialise(tops, "minima")
+    pairs = tiles.crossings(based, (("up", "up_root"), ("down", "down_root")), ("cid",), True)
+    return pairs, materialise(tops, "minima")
 
 
 def sides(clustered: DataFrame, theta_up: float, theta_down: float, inverse: str = "reciprocal", norm: str = "minmax", literal: bool = False) -> DataFrame:

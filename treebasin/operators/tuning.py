@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
+from treebasin.operators import tiles
 from treebasin.operators.graph import planar, valence
 from treebasin.operators.grid import near_pairs
 
@@ -27,10 +28,10 @@ def epsilon_ladder(pts: DataFrame, rungs: int = 4, step: int = STEP, anchors: in
         chosen = F.pmod(F.xxhash64("pid", F.lit(5)), F.lit(1 << 20)) < int(share * (1 << 20)) + 1
         pairs = near_pairs(wide.withColumn("anchor", chosen), carry=("anchor",)).where("p_anchor")
         n = pts.where(chosen).groupBy("area_id").agg(F.count(F.lit(1)).alias("n"))
+        rung = (F.floor(F.sqrt(F.col("d2").cast("double")) / step) + 1).cast("int")
+        counts = pairs.groupBy("area_id", rung.alias("rung")).agg(F.count(F.lit(1)).alias("c"))
     else:
-        pairs = near_pairs(wide)
-    rung = (F.floor(F.sqrt(F.col("d2").cast("double")) / step) + 1).cast("int")
-    counts = pairs.groupBy("area_id", rung.alias("rung")).agg(F.count(F.lit(1)).alias("c"))
+        counts = tiles.rungs(wide, step).groupBy("area_id", "rung").agg(F.sum("c").alias("c"))
     grid = n.withColumn("rung", F.explode(F.sequence(F.lit(1), F.lit(rungs))))
     order = W.partitionBy("area_id").orderBy("rung").rowsBetween(W.unboundedPreceding, 0)
     full = grid.join(counts, ["area_id", "rung"], "left").withColumn("arcs2", F.sum(F.coalesce("c", F.lit(0))).over(order).cast("long"))
