@@ -10,7 +10,8 @@ from treebasin.llm.decontamination import decontaminate
 from treebasin.llm.mixing import mix, mixed_documents
 from treebasin.llm.queries import MIX_WEIGHTS, TOXIC_AT, domain_of
 from treebasin.llm.sharding import shard_records
-from treebasin.llm.simhash_trie import simhash_components
+from treebasin.llm.shingle_join import shingle_components
+from treebasin.llm.simhash_trie import simhash_components  # noqa: F401 -- tests hold what stays against the trie join
 from treebasin.llm.toxicity import score, train
 from treebasin.session import materialise
 
@@ -32,8 +33,8 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group within three fingerprint bits, over five-word shingles, the document with the smallest id stays. Rows without an id stay."""
-    found = simhash_components(docs, words_per_shingle=5)
+    """Of each group that a Jaccard similarity of 0.8 or more over five-word shingles links, the document with the smallest id stays. Rows without an id stay."""
+    found = shingle_components(docs, words_per_shingle=5)
     return _without(docs, found.where("doc_id <> component_id").select(F.col("doc_id").alias("_drop")).distinct())
 
 
