@@ -39,13 +39,18 @@ def scratch_dir(spark: SparkSession) -> str:
     return current
 
 
+def scratch_path(spark: SparkSession, name: str) -> str:
+    """A path in the shared scratch area that nothing has yet."""
+    return f"{scratch_dir(spark).rstrip('/')}/treebasin/{name}-{uuid.uuid4().hex}"
+
+
 def materialise(df: DataFrame, name: str = "step") -> DataFrame:
     """Writes ``df`` as a Parquet table in the shared scratch area and reads it again.
 
     The result has no lineage: a lost executor costs a re-read, not a recomputation.
     """
     spark = df.sparkSession
-    path = f"{scratch_dir(spark).rstrip('/')}/treebasin/{name}-{uuid.uuid4().hex}"
+    path = scratch_path(spark, name)
     df.write.parquet(path)
     out = spark.read.schema(df.schema).parquet(path)
     out._treebasin_path = path
