@@ -134,19 +134,37 @@ def test_benchmark_leaks(spark, docs, odd, none, sf):
     assert decontamination.decontaminate(docs, few.where("false")).where("contaminated").count() == 0
 
 
-def test_blocks_of_the_test_set_change_nothing(docs, spark, sf, monkeypatch):
+def _near_plain(rows, items, size=10, slack=20, lists=3):
+    """Pairs for which some window has its rarest words within ``slack`` of where an alignment of the rarest one expects them."""
+    worded, freq = [(d, _index_words(t)) for d, t in rows], Counter()
+    for _, w in worded:
+        freq.update(w)
+    out = set()
+    for i, t in items:
+        w = _index_words(t)
+        for s in range(max(1, len(w) - size + 1)) if w else ():
+            rare = sorted((freq[x], x.encode(), p) for p, x in enumerate(w[s : s + size], s))[:lists]
+            for d, words in worded:
+                spots = defaultdict(list)
+                for k, x in enumerate(words):
+                    spots[x.encode()].append(k)
+                if any(all(any(abs(q - (a - rare[0][2] + p)) <= slack for q in spots[x]) for _, x, p in rare[1:]) for a in spots[rare[0][1]]):
+                    out.add((d, i))
+    return out
+
+
+def test_proximity(spark, docs, odd, sf, monkeypatch):
+    df = spark.createDataFrame([(1, "red green blue far far far"), (2, "blue x red y green"), (3, "red " + "pad " * 30 + "green blue"), (4, "pad " * 250 + "blue green red")], "doc_id long, text string")
+    it = spark.createDataFrame([(7, "green blue red"), (8, "lone")], "item_id long, text string")
+    assert {tuple(r) for r in decontamination.matches(df, it)[2].collect()} == _near_plain(texts(df), [(7, "green blue red"), (8, "lone")]) == {(1, 7), (2, 7), (4, 7)}
     items = spark.read.parquet(f"{sf}/benchmark.parquet")
+    want = _near_plain(texts(docs), [(r.item_id, r.text) for r in items.collect()])
+    assert {tuple(r) for r in decontamination.matches(docs, items)[2].collect()} == want
     whole = {tuple(map(str, r)) for r in decontamination.decontaminate(docs, items).collect()}
-    monkeypatch.setattr(decontamination, "BLOCK_TOKENS", 600)
+    monkeypatch.setattr(decontamination, "BROADCAST_ROWS", 0)  # a test set of any size changes nothing
     assert {tuple(map(str, r)) for r in decontamination.decontaminate(docs, items).collect()} == whole
 
 
-def test_proximity(spark):
-    df = spark.createDataFrame([(1, "red green blue far far far"), (2, "blue x red y green"), (3, "red " + "pad " * 30 + "green blue")], "doc_id long, text string")
-    it = spark.createDataFrame([(7, "green blue red")], "item_id long, text string")
-    assert {r.id for r in decontamination.proximity_matches(df, it, 5).collect()} == {1, 2}
-
-
 # 4 -------------------------------------------------------------------------------------------------------------
 def test_shards(spark, docs, odd, none, tmp_path):
     for df, sizes in ((docs, (1 << 24, 40_000)), (odd, (40_000,))):
@@ -165,8 +183,9 @@ def test_shards(spark, docs, odd, none, tmp_path):
     assert grown.where("a <> b and b <> 8").count() == 0 and grown.where("b = 8").count() > 0
     order = [r.doc_id for r in sharding.shard_records(docs, 1).orderBy("slot").collect()]
     assert order != sorted(order)
-    sharding.write_shards(sharding.shard_records(docs, 4, bucket_bytes=40_000), str(tmp_path / "s"))
-    assert spark.read.parquet(str(tmp_path / "s")).count() == docs.count()
+    back = sharding.write_shards(sharding.shard_records(docs, 4, bucket_bytes=40_000), str(tmp_path / "s"))
+    assert Counter(map(tuple, back.select(*docs.columns).collect())) == Counter(map(tuple, docs.collect()))
+    assert sharding.write_shards(sharding.shard_records(none, 4), str(tmp_path / "n")).count() == 0
     assert sharding.shard_records(none, 8).count() == 0
 
 

@@ -23,7 +23,7 @@ def test_stages(spark, sf, docs):
             assert out.exceptAll(rows).isEmpty()
         rows = out
     assert kept["near_duplicates"].count() < kept["toxicity"].count() <= docs.count()
-    again = P.simhash_components(kept["near_duplicates"], words_per_shingle=5)
+    again = P.shingle_components(kept["near_duplicates"])
     assert again.where("doc_id <> component_id").isEmpty()
     assert P.decontaminate(kept["benchmark_decontamination"], spark.read.parquet(f"{sf}/benchmark.parquet")).where("contaminated").isEmpty()
     clean = P.decontaminate(kept["near_duplicates"], spark.read.parquet(f"{sf}/benchmark.parquet")).where("not contaminated")
@@ -91,6 +91,18 @@ def test_near_copies_equal_brute_force(spark):
     assert kept == set(want.values())
 
 
+def test_clashing_columns(spark, sf, docs):
+    from pyspark.sql import functions as F
+
+    wide = docs
+    for c in ("_drop", "_id", "_c", "_n", "_p", "_t", "_h", "_r", "_k", "_row", "_shard", "_bucket", "_spot", "_map", "component_id", "tokens", "n_near", "places"):
+        wide = wide.withColumn(c, F.lit("clash"))
+    for _, stage in P.STAGES:
+        got, plain = stage(spark, wide, sf), stage(spark, docs, sf)
+        assert got.select("doc_id", "text").exceptAll(plain.select("doc_id", "text")).isEmpty() and got.count() == plain.count()
+        assert set(wide.columns) <= set(got.columns) and got.where("_t = 'clash'").count() == got.count()
+
+
 def test_near_copies_of_table(spark, docs):
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").collect()]
     want, _ = _brute(rows)

@@ -6,7 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from treebasin.llm.common import SPACE
+from treebasin.llm.common import SPACE, fresh
 from treebasin.session import materialise
 
 SEED = 7
@@ -112,8 +112,9 @@ def mix(
 
 def mixed_documents(docs: DataFrame, mixed: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents that a mix takes, with their columns: whole copies as often as taken, the last one cut to its prefix of tokens."""
-    chosen = mixed.where("copies > 0 or part_tokens > 0").groupBy(F.col(id_col).alias("_id")).agg(F.first("copies").alias("_c"), F.first("part_tokens").alias("_p"), F.first("tokens").alias("_n"))
-    turns = F.concat(F.array_repeat(F.col("_n"), F.col("_c").cast("int")), F.when(F.col("_p") > 0, F.array("_p")).otherwise(F.array().cast("array<bigint>")))
-    taken = docs.join(chosen, F.col(id_col).eqNullSafe(F.col("_id"))).withColumn("_t", F.explode(turns))
-    cut = F.when(F.col("_t") < F.col("_n"), F.array_join(F.slice(words_of(F.col(text_col)), F.lit(1), F.col("_t").cast("int")), " ")).otherwise(F.col(text_col))
+    i, c, p, n, t = (fresh(x) for x in "icpnt")
+    chosen = mixed.where("copies > 0 or part_tokens > 0").groupBy(F.col(id_col).alias(i)).agg(F.first("copies").alias(c), F.first("part_tokens").alias(p), F.first("tokens").alias(n))
+    turns = F.concat(F.array_repeat(F.col(n), F.col(c).cast("int")), F.when(F.col(p) > 0, F.array(p)).otherwise(F.array().cast("array<bigint>")))
+    taken = docs.join(chosen, F.col(id_col).eqNullSafe(F.col(i))).withColumn(t, F.explode(turns))
+    cut = F.when(F.col(t) < F.col(n), F.array_join(F.slice(words_of(F.col(text_col)), F.lit(1), F.col(t).cast("int")), " ")).otherwise(F.col(text_col))
     return taken.withColumn(text_col, cut).select(*docs.columns)

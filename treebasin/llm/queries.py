@@ -13,12 +13,12 @@ from treebasin.llm.exact_dedup import exact_dedup
 from treebasin.llm.html_extraction import extract_main_text
 from treebasin.llm.line_dedup import line_dedup
 from treebasin.llm.mixing import mix
-from treebasin.llm.sharding import shard_of, shard_records
+from treebasin.llm.sharding import shard_of, shard_records, write_shards
 from treebasin.llm.simhash_trie import simhash_components
 from treebasin.llm.substring_dedup import remove_repeats
 from treebasin.llm.token_counts import VOCABULARY, read_vocabulary, token_counts
 from treebasin.llm.toxicity import score, train
-from treebasin.session import materialise
+from treebasin.session import scratch_path
 
 
 def op1_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -83,9 +83,8 @@ FROM d LEFT JOIN places USING (doc_id) LEFT JOIN named USING (doc_id)
 
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     text = F.coalesce(F.col("text"), F.lit(""))
-    rows = table(spark, sf_dir, "documents").select("doc_id", (utf8_size(text) + 1).alias("size"), F.crc32(text).alias("text_crc32"))
-    out = shard_records(materialise(rows, "sizes"), 8, size=F.col("size"))
-    return out.select("doc_id", "size", "text_crc32", F.lit("key").alias("law"), "shard", "slot", shard_of(F.col("doc_id"), 9).cast("int").alias("grown_shard"))
+    out = write_shards(shard_records(table(spark, sf_dir, "documents"), 8), scratch_path(spark, "shards"))
+    return out.select("doc_id", (utf8_size(text) + 1).alias("size"), F.crc32(text).alias("text_crc32"), F.lit("key").alias("law"), "shard", "slot", shard_of(F.col("doc_id"), 9).cast("int").alias("grown_shard"))
 
 
 #: Integer weights of the tree's nodes; nodes not named weigh 1.

@@ -28,13 +28,13 @@ def shard_records(
 ) -> DataFrame:
     """All rows and columns of ``docs`` with shard, bucket and slot (gapless from 0 in each shard).
 
-    Pass one scatters rows by seeded hashes: the id alone chooses the shard, id and size the bucket within it; the
+    Pass one scatters whole rows by seeded hashes: the id alone chooses the shard, the row's content the bucket within it; the
     number of buckets follows from the summed sizes, so that one bucket fits in memory at any scale. Pass two gathers
     each bucket, puts it in a fixed order and permutes it with Spark's seeded Fisher-Yates ``shuffle``. The partition
     count is fixed by the data and buckets are in order within a partition, so a task that runs again after a lost
     executor draws the same permutation. Rows are moved once.
 
-    Rows with equal ids share a shard. A null id is a key like any other. An empty table gives an empty result.
+    Rows with equal ids share a shard, rows equal in every column also a bucket. A null id is a key like any other. An empty table gives an empty result.
     Columns named shard, bucket or slot are replaced.
     """
     docs = docs.drop("shard", "bucket", "slot")
@@ -45,10 +45,11 @@ def shard_records(
     n_buckets = per_shard * n_shards
 
     kept = docs.columns
+    content = F.xxhash64(*[F.col(c) for c in kept])
     placed = docs.select(
         shard_of(F.col(id_col), n_shards, seed).alias("_shard"),
-        F.pmod(F.xxhash64(F.col(id_col), size, F.lit(seed + 1)), F.lit(per_shard)).alias("_bucket"),
-        F.struct(F.col(id_col).alias("_k"), F.xxhash64(*[F.col(c) for c in kept]).alias("_h"), F.struct(*kept).alias("_r")).alias("_row"),
+        F.pmod(F.xxhash64(content, F.lit(seed + 1)), F.lit(per_shard)).alias("_bucket"),
+        F.struct(F.col(id_col).alias("_k"), content.alias("_h"), F.struct(*kept).alias("_r")).alias("_row"),
     )
     offsets = (
         placed.groupBy("_shard", "_bucket").agg(F.count(F.lit(1)).alias("n"))
@@ -74,10 +75,10 @@ def shard_records(
     )
 
 
-def write_shards(sharded: DataFrame, path: str) -> None:
-    """Writes one folder per shard; a file holds whole buckets in slot order, file names sort in bucket order."""
-    (
-        sharded.repartition("shard", "bucket")
-        .sortWithinPartitions("shard", "slot")
-        .write.mode("overwrite").partitionBy("shard").parquet(path)
-    )
+def write_shards(sharded: DataFrame, path: str) -> DataFrame:
+    """Writes one folder per shard and returns the table read from it. Rows lie in slot order within a file; a bucket is never parted.
+
+    ``sharded`` already lies by bucket, so rows are not moved again.
+    """
+    sharded.sortWithinPartitions("shard", "slot").write.partitionBy("shard").parquet(path)
+    return sharded.sparkSession.read.schema(sharded.schema).parquet(path)

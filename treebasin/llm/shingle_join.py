@@ -1,4 +1,8 @@
-"""Near copies by the Jaccard similarity of their word shingles: an exact join over the rarest shingles."""
+"""Near copies by the Jaccard similarity of their word shingles.
+
+The SimHash trie proposes pairs within its bit budget, an exact join over the rarest shingles all others; both kinds are
+compared in full. A pair of similarity 0.8 lies about ten of 64 bits apart, which no budget that prunes a trie holds.
+"""
 
 from __future__ import annotations
 
@@ -11,6 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treebasin.llm.common import key_filter, passes_filter
+from treebasin.llm.simhash_trie import near_links, print_of
 from treebasin.llm.substring_dedup import PART_BYTES
 from treebasin.operators.components import connected_components
 from treebasin.session import discard, materialise
@@ -46,11 +51,13 @@ def _sets(words_per_shingle: int):
         for batch in batches:
             texts = batch.column(1).cast(pa.binary())
             for at in range(0, batch.num_rows, 512):
-                found = [shingles(t.as_py(), words_per_shingle).tobytes() for t in texts[at : at + 512]]
+                sets = [shingles(t.as_py(), words_per_shingle) for t in texts[at : at + 512]]
+                prints = np.array([print_of(s) for s in sets], np.uint64).view(np.int64)
+                found = [s.tobytes() for s in sets]
                 nodes = [int.from_bytes(blake2b(f, digest_size=8).digest(), "little", signed=True) for f in found]
                 yield pa.record_batch(
-                    [batch.column(0)[at : at + 512], pa.array(nodes, pa.int64()), pa.array([len(f) // 8 for f in found], pa.int64()), pa.array(found, pa.binary())],
-                    ["id", "node", "n", "hashes"],
+                    [batch.column(0)[at : at + 512], pa.array(nodes, pa.int64()), pa.array([len(f) // 8 for f in found], pa.int64()), pa.array(found, pa.binary()), pa.array(prints)],
+                    ["id", "node", "n", "hashes", "fp"],
                 )
 
     return run
@@ -171,17 +178,26 @@ def _exchange(sets: DataFrame, fold, kind: type, schema: str) -> DataFrame:
 
 
 def likely_sets(sets: DataFrame) -> DataFrame:
-    """(node, n, hashes), each set once: those of which other sets have enough shingles. The others, most of a corpus, are not shuffled."""
+    """(node, n, hashes, fp), each set once: those of which other sets have enough shingles. The others, most of a corpus, are not shuffled."""
     alone = _exchange(sets, _alone, np.uint32, "node long, alone long").groupBy("node").agg(F.sum("alone").alias("alone"))
     sizes = sets.groupBy("node").agg(F.first("n").alias("n"))
     wanted = materialise(sizes.join(alone, "node", "left").where(f"{DOWN} * (n - coalesce(alone, 0)) >= {UP} * n").select("node"), "likely")
-    maybe = passes_filter(sets, F.col("node"), key_filter(wanted, F.col("node")), "maybe").where("maybe").select("node", "n", "hashes")
-    some = maybe.join(wanted, "node", "left_semi").groupBy("node").agg(F.first("n").alias("n"), F.first("hashes").alias("hashes"))
+    maybe = passes_filter(sets, F.col("node"), key_filter(wanted, F.col("node")), "maybe").where("maybe").select("node", "n", "hashes", "fp")
+    some = maybe.join(wanted, "node", "left_semi").groupBy("node").agg(*[F.first(c).alias(c) for c in ("n", "hashes", "fp")])
     return materialise(some, "likely-sets")
 
 
-def near_sets(some: DataFrame) -> DataFrame:
-    """(u, v): verified pairs of the sets in ``some`` (node, n, hashes; each once) that join all similar ones into the right components.
+def proposed(some: DataFrame, budget: int) -> DataFrame:
+    """(a, b): links of the trie join between the fingerprints of ``some``; sets of one fingerprint are tied to its smallest."""
+    heads = some.groupBy("fp").agg(F.min("node").alias("node"))
+    twins = some.select("node", "fp").join(heads.select("fp", F.col("node").alias("head")), "fp").where("node <> head")
+    return near_links(heads, budget).select(F.col("u").alias("a"), F.col("v").alias("b")).unionByName(twins.select(F.col("node").alias("a"), F.col("head").alias("b")))
+
+
+def near_sets(some: DataFrame, budget: int = 3) -> DataFrame:
+    """(u, v): verified pairs of the sets in ``some`` (node, n, hashes, fp; each once) that join all similar ones into the right components.
+
+    What the trie of fingerprints proposes is compared first; what that joins need not meet again.
 
     Two sets of similarity t share at least t of either, so similar sets meet in the shingles that are left when t of
     each are set aside, taken in one order, rare ones first. Of a shingle's list each set is compared with the first
@@ -204,11 +220,16 @@ def near_sets(some: DataFrame) -> DataFrame:
         ordered = pairs.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct()
         found.append(materialise(ordered.join(x, "u").join(y, "v").select("u", "v", "u_hashes", "v_hashes").mapInArrow(_verify, "u long, v long"), "similar"))
 
+    def regroup() -> DataFrame:
+        comps = connected_components(reduce(DataFrame.unionByName, found))
+        return materialise(lists.drop("c").join(comps, "node", "left").select("h", "node", "n", F.coalesce("component", "node").alias("c")), "lists")
+
+    verified(proposed(some, budget))
+    lists = regroup()
     for end in ("first", "last"):
         star = lists.join(mixed().select("h", F.col(end).alias("e")), "h").where(F.expr("c <> e.c and " + close.format("n", "e.n")))
         verified(star.select(F.col("node").alias("a"), F.col("e.node").alias("b")))
-        comps = connected_components(reduce(DataFrame.unionByName, found))
-        lists = materialise(lists.drop("c").join(comps, "node", "left").select("h", "node", "n", F.coalesce("component", "node").alias("c")), "lists")
+        lists = regroup()
     groups = lists.join(mixed().select("h"), "h").groupBy("h", "c").agg(F.collect_list(F.struct("node", "n")).alias("members"))
     met = groups.join(groups.select("h", F.col("c").alias("d"), F.col("members").alias("others")), "h").where("c < d")
     near = f"transform(filter(others, o -> {close.format('o.n', 'm.n')}), o -> o.node)"
@@ -216,18 +237,18 @@ def near_sets(some: DataFrame) -> DataFrame:
     return reduce(DataFrame.unionByName, found)
 
 
-def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words_per_shingle: int = 5) -> DataFrame:
+def shingle_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words_per_shingle: int = 5, budget: int = 3) -> DataFrame:
     """(id, component_id), one row per input row: the smallest id that links of similarity ``UP / DOWN`` or more reach.
 
     Equal sets are one node, named by 64 bits of its hash; texts without words are equal. Sets that only rows without
     an id have link to nothing, and their component is null.
     """
-    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("body")).mapInArrow(_sets(words_per_shingle), "id long, node long, n long, hashes binary")
+    rows = docs.select(F.col(id_col).cast("long").alias("id"), F.col(text_col).alias("body")).mapInArrow(_sets(words_per_shingle), "id long, node long, n long, hashes binary, fp long")
     rows = materialise(rows, "shingles")
     ids = materialise(rows.select("id", "node"), "nodes")
-    some = likely_sets(rows.where("id is not null and n > 0").select("node", "n", "hashes"))
+    some = likely_sets(rows.where("id is not null and n > 0").select("node", "n", "hashes", "fp"))
     discard(rows)
-    comps = connected_components(near_sets(some))
+    comps = connected_components(near_sets(some, budget))
     named = ids.join(comps, "node", "left").select("id", F.coalesce("component", "node").alias("c"))
     lowest = named.groupBy("c").agg(F.min("id").alias("component_id"))
     return named.join(lowest, "c").select(F.col("id").alias(id_col), "component_id")

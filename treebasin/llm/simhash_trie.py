@@ -30,6 +30,12 @@ def _bit_counts(hashes: np.ndarray) -> np.ndarray:
     return total
 
 
+def print_of(hashes: np.ndarray) -> int:
+    """A bit is 1 if set in over half the hashes; none have fingerprint zero."""
+    ones = _bit_counts(hashes) * 2 > len(hashes)
+    return int(np.packbits(ones, bitorder="little").view(np.uint64)[0])
+
+
 def fingerprint(text: bytes | None, words_per_shingle: int = 3) -> int:
     """SimHash of a UTF-8 text: A-Z lower-cased, ASCII white space parts words, XXH64 with seed 42 of each shingle."""
     from xxhash import xxh64_intdigest as digest
@@ -43,8 +49,7 @@ def fingerprint(text: bytes | None, words_per_shingle: int = 3) -> int:
     last = min(words_per_shingle, len(words)) - 1
     spans = zip(starts[: len(words) - last].tolist(), ends[last:].tolist(), strict=True)
     hashes = np.array([digest(joined[a:b], 42) for a, b in spans], np.uint64)
-    ones = _bit_counts(hashes) * 2 > len(hashes)
-    return int(np.packbits(ones, bitorder="little").view(np.uint64)[0])
+    return print_of(hashes)
 
 
 def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words_per_shingle: int = 3) -> DataFrame:
