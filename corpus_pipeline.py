@@ -5,13 +5,12 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from treebasin.llm.common import table
+from treebasin.llm.common import fresh, table
 from treebasin.llm.decontamination import decontaminate
 from treebasin.llm.mixing import mix, mixed_documents
 from treebasin.llm.queries import MIX_WEIGHTS, TOXIC_AT, domain_of
 from treebasin.llm.sharding import shard_records
 from treebasin.llm.shingle_join import shingle_components
-from treebasin.llm.simhash_trie import simhash_components  # noqa: F401 -- tests hold what stays against the trie join
 from treebasin.llm.toxicity import score, train
 from treebasin.session import materialise
 
@@ -19,9 +18,10 @@ from treebasin.session import materialise
 SHARE = 0.8
 
 
-def _without(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """``docs`` less the rows with an id in ``ids`` (column _drop)."""
-    return docs.join(ids, F.col("doc_id") == F.col("_drop"), "left_anti")
+def _without(docs: DataFrame, gone: DataFrame) -> DataFrame:
+    """``docs`` less the rows with a doc_id of ``gone``, whatever other columns they have."""
+    name = fresh("drop")
+    return docs.join(gone.select(F.col("doc_id").alias(name)).distinct(), F.col("doc_id") == F.col(name), "left_anti")
 
 
 def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,19 +29,22 @@ def toxicity(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     labels = table(spark, sf_dir, "labels")
     given = labels.where(F.coalesce(F.crc32(F.col("doc_id").cast("string")) % 3 != 1, F.lit(False)))
     scored = score(docs, train(docs, given))
-    return _without(docs, scored.where(F.col("score") >= TOXIC_AT).select(F.col("doc_id").alias("_drop")).distinct())
+    return _without(docs, scored.where(F.col("score") >= TOXIC_AT))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of each group that a Jaccard similarity of 0.8 or more over five-word shingles links, the document with the smallest id stays. Rows without an id stay."""
+    """Of each group that a Jaccard similarity of 0.8 or more over five-word shingles links, the document with the smallest id stays. Rows without an id stay.
+
+    The SimHash trie proposes first; each proposal is compared in full, and an exact join finds the links that lie beyond the trie's budget.
+    """
     found = shingle_components(docs, words_per_shingle=5)
-    return _without(docs, found.where("doc_id <> component_id").select(F.col("doc_id").alias("_drop")).distinct())
+    return _without(docs, found.where("doc_id <> component_id"))
 
 
 def benchmark_free(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents with a window of a benchmark item go."""
     found = decontaminate(docs, table(spark, sf_dir, "benchmark"))
-    return _without(docs, found.where("contaminated").select(F.col("doc_id").alias("_drop")).distinct())
+    return _without(docs, found.where("contaminated"))
 
 
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
