@@ -73,9 +73,9 @@ def test_shelf_joins_one_side_only(spark):
 
 def test_tie_is_a_watershed_node(spark):
     pts, arcs = path_graph(spark, [1, 5, 1])
-    flags = {r.pid: r.is_watershed for r in basins.watershed_nodes(pts, arcs).collect()}
+    flags = {r.pid: r.is_watershed for r in basins.watershed_nodes(pts).collect()}
     assert flags == {0: False, 1: True, 2: False}
-    exact = {r.pid: r.tied for r in basins.topographic(pts, lambda p: near_pairs(p, carry=("f", "ls"))).collect()}
+    exact = {r.pid: r.tied for r in basins.topographic(pts).collect()}
     assert exact == flags
 
 
@@ -146,11 +146,11 @@ def test_variants_agree_without_ties(spark):
     values = random.sample(range(1000), 40)
     pts, arcs = path_graph(spark, values)
     down = {r.pid: r.root for r in basins.chase(basins.descent(pts, arcs)).collect()}
-    exact = basins.topographic(pts, lambda p: near_pairs(p, carry=("f", "ls"))).collect()
+    exact = basins.topographic(pts).collect()
     assert {r.pid: r.root for r in exact if not r.tied} == {p: r for p, r in down.items() if p not in {x.pid for x in exact if x.tied}}
     for r in exact:
         assert abs(r.cost - values[r.pid]) < 1e-2  # the cost telescopes to the height
-    flood = {r.pid: r.root for r in basins.immersion(pts, arcs).collect()}
+    flood = {r.pid: r.root for r in basins.immersion(pts).collect()}
     assert set(flood.values()) == set(down.values())
     wanted = _flood(values)
     assert sum(flood[p] == wanted[p] for p in flood) == len(flood)
@@ -175,9 +175,66 @@ def test_thetas(dominant, expected):
     assert tuning.thetas(dominant) == expected
 
 
-@pytest.mark.parametrize("side", [1, 3, 32])
-def test_tiles_equal_the_equi_join(spark, monkeypatch, side):
+def _plane(rnd, n=150, span=1200):
+    """Points of the plane with values that often tie, arcs between those closer than 200, by brute force."""
+    pts = {k: (50 * rnd.randrange(span // 50), 50 * rnd.randrange(span // 50), float(rnd.randrange(12))) for k in range(n)}
+    near = {a: [b for b in pts if b != a and (pts[a][0] - pts[b][0]) ** 2 + (pts[a][1] - pts[b][1]) ** 2 < 40_000] for a in pts}
+    return pts, near
+
+
+@pytest.mark.parametrize("side", [2, 32])
+def test_topographic_distance_and_watershed_nodes_equal_brute_force(spark, monkeypatch, side):
+    monkeypatch.setattr(tiles, "SIDE", side)
+    rnd = random.Random(side)
+    pts, near = _plane(rnd)
+    f = {a: v[2] for a, v in pts.items()}
+    ln = lambda a, b: 1000 * ((pts[a][0] - pts[b][0]) ** 2 + (pts[a][1] - pts[b][1]) ** 2) ** 0.5
+    slope = lambda a, b: (f[a] - f[b]) / ln(a, b) if ln(a, b) else 0.0
+    low = {a: [b for b in near[a] if (f[b], b) < (f[a], a)] for a in pts}
+    ls = {a: max((slope(a, b) for b in low[a]), default=None) for a in pts}
+    df = spark.createDataFrame([(0, k, *map(int, v[:2]), 1, v[2]) for k, v in pts.items()], POINT + ", f double").withColumn("r", F.lit(200).cast("long"))
+    ends = {}
+    for a in sorted(pts, key=lambda a: (f[a], a)):
+        best = [b for b in low[a] if slope(a, b) == ls[a]]
+        ends[a] = set().union(*(ends[b] for b in best)) if best else {a}
+    got = {r.pid: (r.low_root, r.high_root) for r in basins.watershed_nodes(df).collect()}
+    assert got == {a: (min(e), max(e)) for a, e in ends.items()} and any(len(e) > 1 for e in ends.values())
+    for offset in (True, False):
+        cost = {a: ((f[a] if offset else 0.0), {a}) if ls[a] is None else (float("inf"), set()) for a in pts}
+        moved = True
+        while moved:
+            moved = False
+            for a in pts:
+                for b in near[a]:
+                    if f[b] <= f[a]:
+                        c = cost[b][0] + ln(a, b) * (((ls[a] or 0.0) + (ls[b] or 0.0)) / 2 if f[a] == f[b] else ls[a] or 0.0)
+                        if c < cost[a][0] - 1e-6:
+                            cost[a], moved = (c, set(cost[b][1])), True
+                        elif c <= cost[a][0] + 1e-6 and not cost[b][1] <= cost[a][1]:
+                            cost[a], moved = (min(c, cost[a][0]), cost[a][1] | cost[b][1]), True
+        got = {r.pid: (r.root, r.tied) for r in basins.topographic(df, offset=offset).collect()}
+        assert got == {a: (min(e), len(e) > 1) for a, (_, e) in cost.items()}
+
+
+def test_flooding_equals_one_point_after_another(spark):
+    """The lightest dry neighbour of what is wet floods first."""
+    pts, near = _plane(random.Random(4))
+    f = {a: v[2] + a / 1000 for a, v in pts.items()}  # no ties
+    root = {a: a for a in pts if all(f[b] > f[a] for b in near[a])}
+    while True:
+        edge = [(max(f[a], f[b]), min(f[a], f[b]), min(a, b), max(a, b), a, b) for a in root for b in near[a] if b not in root]
+        if not edge:
+            break
+        a, b = min(edge)[4:]
+        root[b] = root[a]
+    df = spark.createDataFrame([(0, k, *map(int, v[:2]), 1, f[k]) for k, v in pts.items()], POINT + ", f double").withColumn("r", F.lit(200).cast("long"))
+    assert {r.pid: r.root for r in basins.immersion(df).collect()} == root
+
+
+@pytest.mark.parametrize("side,crowd", [(1, 10**6), (3, 10**6), (32, 10**6), (32, 7)])
+def test_tiles_equal_the_equi_join(spark, monkeypatch, side, crowd):
     monkeypatch.setattr(tiles, "SIDE", side)
+    monkeypatch.setattr(tiles, "CROWD", crowd)
     rnd = random.Random(side)
     rows = [(k % 2, k, rnd.randrange(-900, 900), rnd.randrange(-900, 900), rnd.randrange(100), k % 3, rnd.randrange(4), float(rnd.randrange(6))) for k in range(400)]
     rows += [(0, 400 + k, 150, -150, 5, 1, k % 2, 2.0) for k in range(3)] + [(1, 500, 90_000, 0, 5, 1, 1, 1.0), (0, 501, None, 0, 5, 1, 1, 1.0)]
@@ -191,6 +248,8 @@ def test_tiles_equal_the_equi_join(spark, monkeypatch, side):
     same(tiles.density_sums(pts), flat.groupBy(F.col("p").alias("pid")).agg((F.sum(micrometres(F.col("d2"))) / F.count(F.lit(1))).alias("f")))
     for arcs, metric, keys, high in ((flat, "plane", (), False), (tall, "space", ("cid",), True)):
         same(tiles.steepest(pts, ("f",), metric, keys, high), basins.descent(pts, arcs, metric).where("slope is not null").withColumn("side", F.lit(0)))
+        joined = connected_components(arcs.where("p < q").select("p", "q"), "p", "q")
+        same(connected_components(tiles.links(pts, keys, high)), joined)
         same(tiles.crossings(pts, (("f", "root"),), keys, high), persist.crossing(arcs, ("area_id", *keys)).withColumn("side", F.lit(0)))
     rung = (F.floor(F.sqrt(F.col("d2").cast("double")) / 50) + 1).cast("int")
     same(tiles.rungs(pts, 50).groupBy("area_id", "rung").agg(F.sum("c").alias("c")), flat.groupBy("area_id", rung.alias("rung")).agg(F.count(F.lit(1)).alias("c")))

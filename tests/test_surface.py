@@ -14,10 +14,15 @@ def test_laser_files(spark, tmp_path):
     path = tmp_path / "a.laser"
     path.write_bytes(readers.laser_bytes(x, y, z, np.full(10, 5)))
     spark.dataSource.register(readers.LaserSource)
-    want = sorted(zip(range(10), x.tolist(), y.tolist(), z.tolist(), [5] * 10, strict=True))
+    want = sorted(zip([0] * 10, range(10), x.tolist(), y.tolist(), z.tolist(), [5] * 10, strict=True))
     split = spark.read.format("laser").option("records", "3").load(str(path))
     assert sorted(map(tuple, split.collect())) == want
     assert sorted(map(tuple, readers.read_laser_store(spark, str(path)).collect())) == want
+    (tmp_path / "b.laser").write_bytes(readers.laser_bytes(x, y, z, np.full(10, 2)))
+    both = readers.read_laser_store(spark, str(tmp_path)).collect()
+    assert len({r.pid for r in both}) == len(both) == 20 and {(r.area_id, r.cls) for r in both} == {(0, 5), (1, 2)}
+    second = spark.read.format("laser").option("area", "1").load(str(tmp_path / "b.laser")).collect()
+    assert sorted(map(tuple, second)) == sorted(tuple(r) for r in both if r.area_id == 1)
 
 
 def test_bad_text_lines_are_kept_aside(spark, tmp_path):

@@ -1,4 +1,4 @@
-"""The small surface beyond built-in functions; no method of the library needs Python on its main path."""
+"""The small surface beyond built-in functions, for use from SQL. The methods themselves fold neighbour pairs in Arrow batches (see ``tiles``)."""
 
 from __future__ import annotations
 

@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from collections.abc import Callable, Iterator
+from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treebasin.operators import tiles
 from treebasin.operators.graph import length
 from treebasin.operators.unions import SMALL, jump
 from treebasin.session import discard, materialise
@@ -71,79 +72,79 @@ def chase(parents: DataFrame, node: str = "pid", to: str = "parent", max_rounds:
     raise RuntimeError("pointers do not end: is there a cycle?")
 
 
-def topographic(pts: DataFrame, arcs_of: Callable[[DataFrame], DataFrame], metric: str = "plane", offset: bool = True, max_rounds: int = 200) -> DataFrame:
-    """(pid, root, cost, tied) by exact topographic distance, relaxed until nothing changes.
+def _minima(pts: DataFrame, metric: str) -> tuple[DataFrame, DataFrame]:
+    """Points with ls (null at minima), and (pid, ls) as found by the tiles."""
+    ls = tiles.steepest(pts, ("f",), metric).select("pid", F.col("slope").alias("ls"))
+    return materialise(pts.drop("ls").join(ls, "pid", "left"), "slopes"), ls
 
-    ``arcs_of`` makes the arcs of points that carry f and ls. Going down an arc costs the upper end's lower slope times
-    the length; a flat arc the mean of both ends'. A point belongs to the minimum with the least ``f(m) + T`` (with
-    ``offset``) or least T; among equal ones the smallest id, and ``tied`` tells a watershed node.
+
+def topographic(pts: DataFrame, metric: str = "plane", offset: bool = True) -> DataFrame:
+    """(pid, root, cost, tied) by exact topographic distance; ``pts`` has r and f. All areas in the same jobs, no arcs are stored.
+
+    Going down an arc costs the upper end's lower slope times the length; a flat arc the mean of both ends'. A point
+    belongs to the minimum with the least ``f(m) + T`` (with ``offset``) or least T; among equal ones the smallest id, and
+    ``tied`` tells a watershed node. Costs run to their end within a tile; rounds exchange them between tiles until nothing
+    changes, so their number is that of tiles along a descent.
     """
-    ls = descent(pts, arcs_of(pts.withColumn("ls", F.lit(0.0))), metric).select("pid", F.col("slope").alias("ls"))
-    nodes = materialise(pts.drop("ls").join(ls, "pid"), "slopes")
-    up = arcs_of(nodes.withColumn("ls", F.coalesce("ls", F.lit(0.0))))
-    ln = length(metric)
-    pay = F.when(F.col("q_f") == F.col("p_f"), (F.col("p_ls") + F.col("q_ls")) / 2).otherwise(F.col("p_ls")) * ln
-    arcs = materialise(up.where("q_f <= p_f").select("p", "q", pay.alias("pay")), "costs")
-    seeds = nodes.where("ls is null").select("pid", F.col("pid").alias("root"), (F.col("f") if offset else F.lit(0.0)).alias("cost"))
-    state = materialise(seeds.withColumn("high", F.col("root")), "reached")
-    keep = "round(cost, 3)"
-    for _ in range(max_rounds):
-        step = arcs.join(state, F.col("q") == F.col("pid")).select(F.col("p").alias("pid"), "root", "high", (F.col("cost") + F.col("pay")).alias("cost"))
-        every = state.select("pid", "root", "high", "cost").unionByName(step)
-        best = every.groupBy("pid").agg(F.min("cost").alias("best"))
-        near = every.join(best, "pid").where("cost <= best + 0.001")
-        after = materialise(near.groupBy("pid").agg(F.min("root").alias("root"), F.max("high").alias("high"), F.min("cost").alias("cost")), "reached")
-        same = after.select("pid", "root", "high", F.expr(keep).alias("c")).exceptAll(state.select("pid", "root", "high", F.expr(keep).alias("c"))).isEmpty()
+    nodes, _ = _minima(pts, metric)
+    start = F.when(F.col("ls").isNull(), F.col("pid"))
+    state = nodes.select("pid", F.coalesce(start, F.lit(-1)).alias("root"), F.coalesce(start, F.lit(-1)).alias("high"), F.when(F.col("ls").isNull() & F.lit(offset), F.col("f")).otherwise(0.0).alias("cost"))
+    nodes = nodes.select("area_id", "pid", "x", "y", "z", "r", "f", F.coalesce("ls", F.lit(0.0)).alias("ls"))
+    while True:
+        after = materialise(tiles.relaxed(nodes.join(state, "pid"), metric), "reached")
         discard(state)
-        state = after
-        if same:
+        state = after.select("pid", "root", "high", "cost")
+        if after.where("changed").isEmpty():
             return state.select("pid", "root", "cost", (F.col("root") != F.col("high")).alias("tied"))
-    raise RuntimeError(f"distances did not settle in {max_rounds} rounds")
 
 
-def watershed_nodes(pts: DataFrame, arcs: DataFrame, metric: str = "plane", max_rounds: int = 60) -> DataFrame:
-    """(pid, low_root, high_root, is_watershed): all steepest arcs are kept, smallest and largest root run up them."""
-    steep = slopes(arcs, metric).select("p", "q", "slope")
-    best = steep.groupBy("p").agg(F.max("slope").alias("top"))
-    ties = materialise(steep.join(best, "p").where("slope = top").select("p", "q"), "steepest")
-    start = pts.select("pid").join(ties.select(F.col("p").alias("pid")).distinct(), "pid", "left_anti")
-    state = materialise(start.select("pid", F.col("pid").alias("lo"), F.col("pid").alias("hi")), "ends")
-    for _ in range(max_rounds):
-        got = ties.join(state, F.col("q") == F.col("pid")).select(F.col("p").alias("pid"), "lo", "hi").unionByName(state)
-        after = materialise(got.groupBy("pid").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")), "ends")
+def watershed_nodes(pts: DataFrame, metric: str = "plane") -> DataFrame:
+    """(pid, low_root, high_root, is_watershed): all steepest arcs are kept, smallest and largest root run up them.
+
+    Points with one steepest arc are chased by pointer jumping to where arcs part or a minimum is; rounds run over
+    the few points where arcs part, until nothing changes.
+    """
+    ties = materialise(tiles.steepest_ties(pts, metric), "steepest")
+    ways = ties.groupBy("pid").agg(F.count(F.lit(1)).alias("n"), F.min("parent").alias("to"))
+    to = F.when(F.col("n") == 1, F.col("to")).otherwise(F.col("pid"))
+    ends = materialise(chase(pts.select("pid").join(ways, "pid", "left").select("pid", to.alias("parent"))), "ends")
+    parting = ways.where("n > 1").select("pid")
+    hops = materialise(ties.join(parting, "pid", "left_semi").join(ends.select(F.col("pid").alias("parent"), F.col("root").alias("end")), "parent").select("pid", "end").distinct(), "partings")
+    low = ends.where("pid = root").join(parting, "pid", "left_anti").select("pid", F.col("pid").alias("lo"), F.col("pid").alias("hi"))
+    state = materialise(low, "roots")
+    while True:
+        got = hops.join(state.withColumnRenamed("pid", "end"), "end").select("pid", "lo", "hi").unionByName(state)
+        after = materialise(got.groupBy("pid").agg(F.min("lo").alias("lo"), F.max("hi").alias("hi")), "roots")
         same = after.exceptAll(state).isEmpty()
         discard(state)
         state = after
         if same:
-            return state.select("pid", F.col("lo").alias("low_root"), F.col("hi").alias("high_root"), (F.col("lo") != F.col("hi")).alias("is_watershed"))
-    raise RuntimeError(f"roots did not settle in {max_rounds} rounds")
+            break
+    out = ends.join(state.withColumnRenamed("pid", "root"), "root")
+    return out.select("pid", F.col("lo").alias("low_root"), F.col("hi").alias("high_root"), (F.col("lo") != F.col("hi")).alias("is_watershed"))
 
 
-def immersion(pts: DataFrame, arcs: DataFrame, max_rounds: int = 40) -> DataFrame:
-    """(pid, root): flooding from the minima, in parallel.
+def immersion(pts: DataFrame, max_rounds: int = 64) -> DataFrame:
+    """(pid, root): flooding from the minima, in parallel; ``pts`` has r and f. No arcs are stored.
 
     Flooding joins a point to the basin whose water reaches it first: the minimum spanning forest rooted in the minima,
     under the weight of an arc's higher end. Each round every group without a minimum takes its lightest outgoing arc;
-    groups with a minimum wait. Ties go by the arc's ends, so the forest is unique.
+    groups with a minimum wait. Ties go by the arc's ends, so the forest is unique. Every round at least halves the groups that wait for one.
     """
-    edges = materialise(arcs.where("p < q").select("p", "q", F.greatest("p_f", "q_f").alias("w"), F.least("p_f", "q_f").alias("v")), "flood-arcs")
-    rooted = pts.select("pid").join(minima(pts, arcs).select("pid", F.lit(True).alias("is_min")), "pid", "left")
-    state = materialise(rooted.select("pid", F.col("pid").alias("g"), F.coalesce("is_min", F.lit(False)).alias("rooted")), "floods")
+    nodes, _ = _minima(pts, "plane")
+    state = materialise(nodes.select("pid", F.col("pid").alias("g"), F.col("ls").isNull().cast("int").alias("rooted")), "floods")
+    nodes = nodes.select("area_id", "pid", "x", "y", "z", "r", "f")
     for _ in range(max_rounds):
-        if state.where("not rooted").isEmpty():
+        if state.where("rooted = 0").isEmpty():
             return state.select("pid", F.col("g").alias("root"))
-        a, b = (state.select(F.col("pid").alias(n), F.col("g").alias(f"g{n}"), F.col("rooted").alias(f"r{n}")) for n in "pq")
-        cross = edges.join(a, "p").join(b, "q").where("gp <> gq")
-        out = cross.where("not rp").select(F.col("gp").alias("g"), F.struct("w", "v", "p", "q", F.col("gq").alias("to")).alias("e")).unionByName(
-            cross.where("not rq").select(F.col("gq").alias("g"), F.struct("w", "v", "p", "q", F.col("gp").alias("to")).alias("e"))
-        )
-        pick = materialise(out.groupBy("g").agg(F.min("e").alias("e")).select("g", "e", F.col("e.to").alias("to")), "lightest")
+        out = tiles.lightest(nodes.join(state, "pid"))
+        best = out.groupBy("g").agg(F.min(F.struct("w", "v", "p", "q", "to")).alias("e"))
+        pick = materialise(best.select("g", F.col("e.to").alias("to")), "lightest")
         # two groups may pick the same arc: the smaller of them stays
         back = pick.select(F.col("g").alias("to"), F.col("to").alias("g2"))
         links = pick.join(back, "to", "left").withColumn("to", F.when((F.col("g2") == F.col("g")) & (F.col("g") < F.col("to")), F.col("g")).otherwise(F.col("to"))).select("g", "to")
-        groups = state.select("g").distinct().join(links, "g", "left").select("g", F.coalesce("to", "g").alias("to"))
-        heads = chase(groups, "g", "to")
         known = state.groupBy("g").agg(F.max("rooted").alias("r"))
+        heads = chase(known.join(links, "g", "left").select("g", F.coalesce("to", "g").alias("to")), "g", "to")
         after = materialise(state.select("pid", "g").join(heads, "g").join(known.select(F.col("g").alias("root"), F.col("r").alias("rooted")), "root").select("pid", F.col("root").alias("g"), "rooted"), "floods")
         discard(state)
         state = after

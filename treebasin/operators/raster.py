@@ -11,7 +11,8 @@ from treebasin.operators.segment import relabel
 from treebasin.session import discard, materialise
 
 CELL = 500
-_ID = "(area_id * 1000000000000L + (cx + 500000) * 1000000L + (cy + 500000))"
+#: Number of a cell: 24 bits for each coordinate, so map coordinates of thousands of kilometres fit.
+CELL_ID = "(area_id * 281474976710656L + (cx + 8388608L) * 16777216L + (cy + 8388608L))"
 
 
 def _offsets(n: int, centre: bool = False):
@@ -39,10 +40,10 @@ def tops(model: DataFrame, window: int = 2, min_h: int = 2000) -> DataFrame:
     """(area_id, cx, cy, h, seed): cells that are the highest within ``window`` cells and high enough; equals go to the smaller cell."""
     high = model.where(F.col("h") >= min_h)
     beaten = _around(high, window).join(high, ["area_id", "cx", "cy"]).where("sh > h OR (sh = h AND (sx < cx OR (sx = cx AND sy < cy)))").select("area_id", "cx", "cy").distinct()
-    return high.join(beaten, ["area_id", "cx", "cy"], "left_anti").withColumn("seed", F.expr(_ID))
+    return high.join(beaten, ["area_id", "cx", "cy"], "left_anti").withColumn("seed", F.expr(CELL_ID))
 
 
-def grow(model: DataFrame, seeds: DataFrame, th_seed: float = 0.45, th_crown: float = 0.55, max_radius: int = 10, max_rounds: int = 60) -> DataFrame:
+def grow(model: DataFrame, seeds: DataFrame, th_seed: float = 0.45, th_crown: float = 0.55, max_radius: int = 10) -> DataFrame:
     """(area_id, cx, cy, seed): crowns grown from seeds over 4-neighbours.
 
     A cell joins if it is higher than a share of the seed and of the crown's mean, not above the seed by more than a twentieth,
@@ -50,7 +51,7 @@ def grow(model: DataFrame, seeds: DataFrame, th_seed: float = 0.45, th_crown: fl
     """
     grown = materialise(seeds.select("area_id", "cx", "cy", "h", "seed", F.col("h").alias("top"), F.col("cx").alias("x0"), F.col("cy").alias("y0")), "crowns")
     steps = F.array(*[F.struct(F.lit(i).alias("i"), F.lit(j).alias("j")) for i, j in ((1, 0), (-1, 0), (0, 1), (0, -1))])
-    for _ in range(max_rounds):
+    for _ in range((2 * max_radius) ** 2):  # a crown has fewer cells than that, and grows by one at least each round
         mean = grown.groupBy("seed").agg(F.avg("h").alias("mean"))
         edge = grown.join(mean, "seed").select("area_id", "seed", "top", "x0", "y0", "mean", "cx", "cy", F.explode(steps).alias("o"))
         edge = edge.withColumn("cx", F.col("cx") + F.col("o.i")).withColumn("cy", F.col("cy") + F.col("o.j")).drop("o")
@@ -63,14 +64,16 @@ def grow(model: DataFrame, seeds: DataFrame, th_seed: float = 0.45, th_crown: fl
         after = materialise(grown.unionByName(new), "crowns")
         discard(grown)
         grown = after
-    return grown.select("area_id", "cx", "cy", "seed")
+    raise RuntimeError("crowns did not stop growing")
 
 
-def voronoi(model: DataFrame, seeds: DataFrame, crown_factor: float = 0.6, exclusion: float = 0.3, side: int = CELL, bucket: int = 32) -> DataFrame:
+def voronoi(model: DataFrame, seeds: DataFrame, crown_factor: float = 0.6, exclusion: float = 0.3, side: int = CELL) -> DataFrame:
     """(area_id, cx, cy, seed): each cell to its nearest seed, if within a share of the seed's height and not too low.
 
-    Seeds are met within 3 x 3 buckets of cells, which reach as far as crowns of trees up to ``bucket * side / crown_factor`` do.
+    Seeds are met within 3 x 3 buckets of cells, as wide as the crown of the highest seed may reach.
     """
+    highest = seeds.agg(F.max("h")).first()[0] or 0
+    bucket = int(crown_factor * highest) // side + 1
     s = seeds.select("area_id", F.col("cx").alias("x0"), F.col("cy").alias("y0"), F.col("h").alias("top"), "seed", F.expr(f"floor(cx / {bucket})").alias("bx"), F.expr(f"floor(cy / {bucket})").alias("by"), F.explode(_offsets(1, True)).alias("o"))
     s = s.withColumn("bx", F.col("bx") + F.col("o.i")).withColumn("by", F.col("by") + F.col("o.j")).drop("o")
     m = model.withColumn("bx", F.expr(f"floor(cx / {bucket})")).withColumn("by", F.expr(f"floor(cy / {bucket})"))
@@ -82,7 +85,7 @@ def voronoi(model: DataFrame, seeds: DataFrame, crown_factor: float = 0.6, exclu
 
 def watershed(model: DataFrame, min_h: int = 2000, tolerance: int | None = None) -> DataFrame:
     """(area_id, cx, cy, seed): watershed of the turned-over model on 8-neighbours; basins less deep than ``tolerance`` join."""
-    cells = materialise(model.where(F.col("h") >= min_h).withColumn("pid", F.expr(_ID)).withColumn("f", (-F.col("h")).cast("double")), "cells")
+    cells = materialise(model.where(F.col("h") >= min_h).withColumn("pid", F.expr(CELL_ID)).withColumn("f", (-F.col("h")).cast("double")), "cells")
     told = _around(cells, 1)
 
     def arcs(nodes: DataFrame, extra: tuple[str, ...] = ()) -> DataFrame:

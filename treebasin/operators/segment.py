@@ -7,7 +7,6 @@ from pyspark.sql import functions as F
 
 from treebasin.operators import basins, persist, tiles, tuning
 from treebasin.operators.graph import density
-from treebasin.operators.grid import near_pairs
 from treebasin.session import materialise
 
 
@@ -55,7 +54,7 @@ def connected_clusters(pts: DataFrame, eps: int | DataFrame) -> DataFrame:
     from treebasin.operators.graph import with_radius
 
     pts = with_radius(pts, eps)
-    comps = connected_components(near_pairs(pts).where("p < q").select("p", "q"), "p", "q")
+    comps = connected_components(tiles.links(pts))
     return pts.join(comps, pts["pid"] == comps["node"], "left").withColumn("cid", F.coalesce("component", "pid")).drop("node", "component")
 
 
@@ -118,8 +117,7 @@ def split_parts(segmented: DataFrame) -> DataFrame:
     """Adds part: the connected pieces of each segment, for those who want segments connected in space."""
     from treebasin.operators.components import connected_components
 
-    pairs = near_pairs(segmented, ("area_id", "seg"), strict=False, tall=True).where("p < q")
-    comps = connected_components(pairs.select("p", "q"), "p", "q")
+    comps = connected_components(tiles.links(segmented, ("seg",), True))
     return segmented.join(comps, F.col("pid") == F.col("node"), "left").withColumn("part", F.coalesce("component", "pid")).drop("node", "component")
 
 

@@ -4,7 +4,8 @@ Same pairs as :func:`treebasin.operators.grid.near_pairs`, which sends each poin
 pair. A tile's side is ``SIDE`` radii, so a point goes to (1 + 2 / SIDE)^2 = 1.13 tiles on average, and what comes out has
 one row a point (:func:`density_sums`, :func:`steepest`), one a basin pair and tile (:func:`crossings`) or one a rung and
 tile (:func:`rungs`). Within a tile, candidates are taken in blocks of about ``BLOCK``. A tuned radius has at most 150
-neighbours on average, which makes about 50,000 points a tile of even density; tiles of dense places hold more.
+neighbours on average, which makes about 50,000 points a tile of even density. Tiles with more than ``CROWD`` points are counted
+first and cut into sub-tiles with halos of their own, down to ``SIDE / 16`` radii.
 Points with a null coordinate have no neighbours.
 """
 
@@ -14,11 +15,15 @@ from collections.abc import Callable, Iterator, Sequence
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 #: Side of a tile in radii, and candidates worked on at once.
 SIDE, BLOCK = 32, 1 << 20
+#: Points from which a tile is cut further. There are at most as many such tiles as points divided by this, which bounds the broadcast.
+CROWD = 100_000
+#: Costs of topographic distance that count as equal, in micrometres.
+NEAR = 1e-6
 
 
 class Tile:
@@ -85,21 +90,32 @@ def _on_tiles(pts: DataFrame, carry: Sequence[str], work: Callable[[Tile], Itera
     tile = lambda c: ((c - F.pmod(c, side)) / side).cast("long")
     span = lambda c: F.explode(F.sequence(tile(F.col(c) - F.col("r")), tile(F.col(c) + F.col("r"))))
     longs = [F.col(c).cast("long").alias(c) for c in ("pid", "x", "y", "z", "r")]
-    dealt = pts.where("area_id is not null").select("area_id", *longs, *carry, tile(F.col("x")).alias("_hx"), tile(F.col("y")).alias("_hy"))
+    here = pts.where("area_id is not null and x is not null and y is not null")
+    dealt = here.select("area_id", *longs, *carry, tile(F.col("x")).alias("_hx"), tile(F.col("y")).alias("_hy"))
     dealt = dealt.withColumn("_tx", span("x")).withColumn("_ty", span("y"))
-    dealt = dealt.withColumn("home", F.expr("_tx = _hx AND _ty = _hy").cast("byte")).drop("_hx", "_hy")
-    fields = pa.schema([(n, {"long": pa.int64(), "int": pa.int32(), "double": pa.float64()}[t]) for n, t in (f.split() for f in schema.split(", "))])
+    most = max(1, SIDE // 2)
+    crowded = here.groupBy("area_id", tile(F.col("x")).alias("_tx"), tile(F.col("y")).alias("_ty")).agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > CROWD)
+    crowded = crowded.select("area_id", "_tx", "_ty", F.least(F.ceil(F.sqrt(F.col("n") / CROWD)), F.lit(most)).alias("_k"))
+    dealt = dealt.join(F.broadcast(crowded), ["area_id", "_tx", "_ty"], "left").withColumn("_k", F.coalesce("_k", F.lit(1)))
+
+    def sub(c: str, t: str, by: str = "0") -> Column:
+        return F.expr(f"greatest(0L, least(_k - 1L, cast(floor(({c} + {by} - {t} * r * {SIDE}) * _k / (r * {SIDE})) as long)))")
+
+    for c, t, own, cut in (("x", "_tx", "_ox", "_sx"), ("y", "_ty", "_oy", "_sy")):
+        dealt = dealt.withColumn(own, sub(c, t)).withColumn(cut, F.explode(F.sequence(sub(c, t, "-r"), sub(c, t, "r"))))
+    dealt = dealt.withColumn("home", F.expr("_tx = _hx AND _ty = _hy AND _sx = _ox AND _sy = _oy").cast("byte")).drop("_hx", "_hy", "_ox", "_oy", "_k")
+    fields = pa.schema([(n, {"long": pa.int64(), "int": pa.int32(), "double": pa.float64(), "boolean": pa.bool_()}[t]) for n, t in (f.split() for f in schema.split(", "))])
 
     def run(key: tuple, table: pa.Table) -> pa.Table:
         area = key[0].as_py()
         got = []
-        for part in work(Tile(table.drop_columns(["area_id", "_tx", "_ty"]))):
+        for part in work(Tile(table.drop_columns(["area_id", "_tx", "_ty", "_sx", "_sy"]))):
             n = len(next(iter(part.values())))
             part = {"area_id": np.full(n, area)} | part
             got.append(pa.table([pa.array(part[f.name], f.type) for f in fields], schema=fields))
         return pa.concat_tables(got) if got else fields.empty_table()
 
-    return dealt.groupBy("area_id", "_tx", "_ty").applyInArrow(run, schema)
+    return dealt.groupBy("area_id", "_tx", "_ty", "_sx", "_sy").applyInArrow(run, schema)
 
 
 def rungs(pts: DataFrame, step: int) -> DataFrame:
@@ -130,6 +146,26 @@ def density_sums(pts: DataFrame, metric: str = "plane") -> DataFrame:
     return _on_tiles(pts, (), work, "pid long, f double")
 
 
+def _reduce(left: dict, by: str, keys: Sequence[tuple[str, Callable]]) -> dict:
+    """Of the rows of each group (sorted by ``by``), those with the best first key, of these the best second, and so on."""
+    for key, best in keys:
+        at = _starts(left[by])
+        if len(at) == len(left[by]):
+            break
+        keep = left[key] == np.repeat(best.reduceat(left[key], at), np.diff(np.append(at, len(left[by]))))
+        left = {n: c[keep] for n, c in left.items()}
+    return left
+
+
+def _falling(t: Tile, p: np.ndarray, q: np.ndarray, d2: np.ndarray, field: str, metric: str) -> dict:
+    """Arcs to lower neighbours with their slope; points are in a strict order by (field, id)."""
+    pid, fp, fq = t["pid"], t[field][p], t[field][q]
+    low = (fq < fp) | ((fq == fp) & (pid[q] < pid[p]))
+    ln = t.length(p[low], q[low], d2[low], metric) * 1000
+    slope = np.where(ln == 0, 0.0, (fp[low] - fq[low]) / np.where(ln == 0, 1.0, ln))
+    return {"p": p[low], "slope": slope, "f": fq[low], "q": pid[q[low]]}
+
+
 def steepest(pts: DataFrame, fields: Sequence[str], metric: str, same: Sequence[str] = (), tall: bool = False) -> DataFrame:
     """(pid, side, parent, slope) of points with a lower neighbour, for each of the fields.
 
@@ -137,24 +173,12 @@ def steepest(pts: DataFrame, fields: Sequence[str], metric: str, same: Sequence[
     """
 
     def work(t: Tile):
-        pid = t["pid"]
         for p, q, d2 in t.pairs(not tall, same, tall):
-            ln = t.length(p, q, d2, metric) * 1000
             for side, field in enumerate(fields):
-                fp, fq = t[field][p], t[field][q]
-                low = (fq < fp) | ((fq == fp) & (pid[q] < pid[p]))
-                if not low.any():
-                    continue
-                flat = ln[low] == 0
-                slope = np.where(flat, 0.0, (fp[low] - fq[low]) / np.where(flat, 1.0, ln[low]))
-                left = {"p": p[low], "slope": slope, "f": fq[low], "q": pid[q[low]]}
-                for key, best in (("slope", np.maximum), ("f", np.minimum), ("q", np.minimum)):
-                    at = _starts(left["p"])
-                    if len(at) == len(left["p"]):
-                        break
-                    keep = left[key] == np.repeat(best.reduceat(left[key], at), np.diff(np.append(at, len(left["p"]))))
-                    left = {n: c[keep] for n, c in left.items()}
-                yield {"pid": pid[left["p"]], "side": np.full(len(left["p"]), side), "parent": left["q"], "slope": left["slope"]}
+                left = _falling(t, p, q, d2, field, metric)
+                if len(left["p"]):
+                    left = _reduce(left, "p", (("slope", np.maximum), ("f", np.minimum), ("q", np.minimum)))
+                    yield {"pid": t["pid"][left["p"]], "side": np.full(len(left["p"]), side), "parent": left["q"], "slope": left["slope"]}
 
     carry = [*fields, *same, *(["h"] if tall else [])]
     return _on_tiles(pts, carry, work, "pid long, side int, parent long, slope double")
@@ -188,3 +212,93 @@ def crossings(pts: DataFrame, sides: Sequence[tuple[str, str]], same: Sequence[s
     carry = [*dict.fromkeys(c for pair in sides for c in pair), *same, *(["h"] if tall else [])]
     parts = _on_tiles(pts, carry, work, schema)
     return parts.groupBy(*group).agg(F.min("saddle_min").alias("saddle_min"), F.max("saddle_max").alias("saddle_max"), F.sum("n_edges").alias("n_edges"))
+
+
+def steepest_ties(pts: DataFrame, metric: str = "plane") -> DataFrame:
+    """(pid, parent): all steepest arcs of the points with a lower neighbour, equal ones too."""
+
+    def work(t: Tile):
+        for p, q, d2 in t.pairs(True, (), False):
+            left = _falling(t, p, q, d2, "f", metric)
+            if len(left["p"]):
+                left = _reduce(left, "p", (("slope", np.maximum),))
+                yield {"pid": t["pid"][left["p"]], "parent": left["q"]}
+
+    return _on_tiles(pts, ("f",), work, "pid long, parent long")
+
+
+def relaxed(pts: DataFrame, metric: str = "plane") -> DataFrame:
+    """(pid, cost, root, high, changed) after one exchange between tiles; ``pts`` has f, ls and what is known of cost, root and high.
+
+    Within a tile, costs run down to the end over its own arcs; what comes from points of other tiles is as it was at the
+    start. A point that is not reached has a root of -1.
+    """
+
+    def work(t: Tile):
+        parts = []
+        for p, q, d2 in t.pairs(True, (), False):
+            low = t["f"][q] <= t["f"][p]
+            p, q, d2 = p[low], q[low], d2[low]
+            flat = t["f"][q] == t["f"][p]
+            parts.append((p, q, np.where(flat, (t["ls"][p] + t["ls"][q]) / 2, t["ls"][p]) * t.length(p, q, d2, metric) * 1000))
+        p, q, pay = (np.concatenate(c) for c in zip(*parts, strict=True)) if parts else (np.empty(0, "int64"), np.empty(0, "int64"), np.empty(0))
+        known = t["root"] >= 0
+        none = np.iinfo("int64")
+        cost, root, high = np.where(known, t["cost"], np.inf), np.where(known, t["root"], none.max), np.where(known, t["high"], none.min)
+        start = (cost.copy(), root.copy(), high.copy())
+        at = _starts(p)
+        heads, n = p[at], np.diff(np.append(at, len(p)))
+        while len(p):
+            via = cost[q] + pay
+            best = np.minimum(np.minimum.reduceat(via, at), cost[heads])
+            near = via <= np.repeat(best, n) + NEAR
+            stays = cost[heads] <= best + NEAR
+            to = np.minimum(np.minimum.reduceat(np.where(near, root[q], none.max), at), np.where(stays, root[heads], none.max))
+            top = np.maximum(np.maximum.reduceat(np.where(near, high[q], none.min), at), np.where(stays, high[heads], none.min))
+            open_ = np.isinf(best)
+            to, top = np.where(open_, none.max, to), np.where(open_, none.min, top)
+            if not ((best < cost[heads] - NEAR) | (to != root[heads]) | (top != high[heads])).any():
+                break
+            cost[heads], root[heads], high[heads] = best, to, top
+        h = t.home
+        same = (root[h] == start[1][h]) & (high[h] == start[2][h]) & ~(cost[h] < start[0][h] - NEAR)
+        got = np.isfinite(cost[h])
+        yield {"pid": t["pid"][h], "cost": np.where(got, cost[h], 0.0), "root": np.where(got, root[h], -1), "high": np.where(got, high[h], -1), "changed": ~same}
+
+    return _on_tiles(pts, ("f", "ls", "cost", "root", "high"), work, "pid long, cost double, root long, high long, changed boolean")
+
+
+def lightest(pts: DataFrame) -> DataFrame:
+    """(g, w, v, p, q, to): for every group of points without a minimum, its lightest arc to another group, partial by tile.
+
+    ``pts`` has f, the group ``g`` and ``rooted`` (0 or 1). An arc weighs as much as its higher end; equal ones go by the lower end, then by the smaller and larger point.
+    """
+
+    def work(t: Tile):
+        pid = t["pid"]
+        for p, q, _ in t.pairs(True, (), False):
+            out = (t["rooted"][p] == 0) & (t["g"][p] != t["g"][q])
+            p, q = p[out], q[out]
+            if not len(p):
+                continue
+            order = np.argsort(t["g"][p], kind="stable")
+            p, q = p[order], q[order]
+            fp, fq = t["f"][p], t["f"][q]
+            left = {"g": t["g"][p], "w": np.maximum(fp, fq), "v": np.minimum(fp, fq), "p": np.minimum(pid[p], pid[q]), "q": np.maximum(pid[p], pid[q]), "to": t["g"][q]}
+            yield _reduce(left, "g", tuple((k, np.minimum) for k in ("w", "v", "p", "q")))
+
+    return _on_tiles(pts, ("f", "g", "rooted"), work, "g long, w double, v double, p long, q long, to long")
+
+
+def links(pts: DataFrame, same: Sequence[str] = (), tall: bool = False) -> DataFrame:
+    """(u, v): links that connect all neighbours, at most one a point and tile."""
+    from treebasin.operators.unions import Union
+
+    def work(t: Tile):
+        sets = Union(len(t["pid"]))
+        for p, q, _ in t.pairs(not tall, same, tall):
+            sets.link(p, q)
+        moved = np.flatnonzero(sets.parent != np.arange(len(sets.parent)))
+        yield {"u": t["pid"][moved], "v": t["pid"][sets.parent[moved]]}
+
+    return _on_tiles(pts, [*same, *(["h"] if tall else [])], work, "u long, v long")

@@ -61,21 +61,26 @@ def walk(ladder: DataFrame, start: int = START, step: int = STEP, lo: float = LO
     return out.select("area_id", (F.col("rung") * step).cast("long").alias("eps"), "valence", F.coalesce(F.col("valence").between(lo, hi), F.lit(False)).alias("converged"), F.col("rung").isNotNull().alias("decided"))
 
 
-def pick_epsilon(pts: DataFrame, rungs: int = 4, max_rungs: int = 64, **band) -> DataFrame:
-    """(area_id, eps, valence, converged). Areas whose ladder ends too low get one twice as long, they alone."""
+def pick_epsilon(pts: DataFrame, rungs: int = 4, **band) -> DataFrame:
+    """(area_id, eps, valence, converged). Areas whose ladder ends too low get one twice as long, they alone.
+
+    An area with too few points for the band never gets there: its ladder ends where the radius spans the area, not converged.
+    """
     from treebasin.session import materialise
 
     out, left = None, pts
+    wide = F.greatest(F.max("x") - F.min("x"), F.max("y") - F.min("y"))
     while True:
-        got = materialise(walk(epsilon_ladder(left, rungs), **band), "eps")
-        last = rungs >= max_rungs
-        part = got.where("decided").select("area_id", "eps", "valence", "converged")
-        if last:
-            part = part.unionByName(got.where("not decided").select("area_id", F.lit(rungs * STEP).cast("long").alias("eps"), F.lit(None).cast("double").alias("valence"), F.lit(False).alias("converged")))
+        ladder = materialise(epsilon_ladder(left, rungs), "ladder")
+        spans = left.groupBy("area_id").agg((wide * 2 < rungs * STEP).alias("whole"))
+        got = materialise(walk(ladder, **band).join(spans, "area_id"), "eps")
+        ends = ladder.where(F.col("rung") == rungs).select("area_id", F.col("eps").alias("last"), F.col("valence").alias("most"))
+        part = got.where("decided or whole").join(ends, "area_id").select("area_id", F.when(F.col("decided"), F.col("eps")).otherwise(F.col("last")).alias("eps"), F.when(F.col("decided"), F.col("valence")).otherwise(F.col("most")).alias("valence"), (F.col("decided") & F.col("converged")).alias("converged"))
         out = part if out is None else out.unionByName(part)
-        if last or got.where("not decided").isEmpty():
+        open_ = got.where("not decided and not whole").select("area_id")
+        if open_.isEmpty():
             return out
-        left, rungs = left.join(F.broadcast(got.where("not decided").select("area_id")), "area_id"), rungs * 2
+        left, rungs = left.join(F.broadcast(open_), "area_id"), rungs * 2
 
 
 def walk_literally(pts: DataFrame, start: int = START, step: int = STEP, lo: float = LOW, hi: float = HIGH, max_steps: int = 20) -> DataFrame:

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -30,12 +32,12 @@ def prep_ground(spark, sf):
     return prep.remove_ground(fixtures.raw_cloud(spark, sf)).select("area_id", "pid", "x", "y", "z", "cls")
 
 
-@register("prep_noise", S.query([*S.RAW, S.near("a", "raw", 1000)], "SELECT area_id, pid, x, y, z, cls FROM raw JOIN (SELECT p FROM a WHERE d2 + dz * dz < 1000000 GROUP BY p HAVING count(*) >= 3) ON p = pid"))
+@register("prep_noise", S.query([*S.RAW, *S.near_in_cells("a", "raw", 1000)], "SELECT area_id, pid, x, y, z, cls FROM raw JOIN (SELECT p FROM a WHERE d2 + dz * dz < 1000000 GROUP BY p HAVING count(*) >= 3) ON p = pid"))
 def prep_noise(spark, sf):
     return prep.remove_noise(fixtures.raw_cloud(spark, sf)).select("area_id", "pid", "x", "y", "z", "cls")
 
 
-@register("prep_noise_stat", S.query([*S.RAW, S.near("a", "raw", 1000),
+@register("prep_noise_stat", S.query([*S.RAW, *S.near_in_cells("a", "raw", 1000),
     ("far", "SELECT area_id, p, avg(sqrt((d2 + dz * dz)::DOUBLE) * 1000) AS m FROM a WHERE d2 + dz * dz < 1000000 GROUP BY ALL"),
     ("st", "SELECT area_id, avg(m) + 2 * stddev_pop(m) AS top FROM far GROUP BY area_id")],
     "SELECT raw.area_id, pid, x, y, z, cls FROM raw JOIN far ON p = pid JOIN st ON st.area_id = far.area_id WHERE m <= top"))
@@ -120,25 +122,41 @@ def basins_density(spark, sf):
     return based(spark, sf).select("pid", "root")
 
 
-def _one_area(spark, sf) -> DataFrame:
-    return stage(spark, sf, "area", lambda: _field(spark, sf).where("area_id = 0"))
+#: All arcs that are steepest up to a cost of a millionth of a micrometre, and the roots that run up them.
+_TIES = [*S.watershed(),
+    ("tl", f"SELECT p, q, {S.PLANE} AS ln, CASE WHEN {S.PLANE} = 0 THEN 0.0 ELSE (p_f - q_f) / ({S.PLANE}) END AS slope FROM arcs WHERE q_f < p_f OR (q_f = p_f AND q < p)"),
+    ("tie", "SELECT p, q FROM (SELECT *, max(slope) OVER (PARTITION BY p) AS top FROM tl) WHERE (top - slope) * ln <= {most}"),
+    ("up_walk", "SELECT pid AS n, pid AS r FROM d_par WHERE parent = pid UNION SELECT t.p, w.r FROM up_walk w JOIN tie t ON t.q = w.n"),
+    ("span", "SELECT n AS pid, min(r) AS lo, max(r) AS hi FROM up_walk GROUP BY n")]
+
+
+#: Whole micrometres. Means of up to 150 distances are never near the boundary of this shift, sums of costs end within a millionth of them.
+_WHOLE = "floor({} + 0.1234567)"
+
+
+def _ties(most: str) -> list[tuple[str, str]]:
+    return [(n, body.replace("{most}", most)) for n, body in _TIES]
 
 
-@register("basins_topo")
+@register("basins_topo", S.query(_ties("1e-6"), f"SELECT pid, lo AS root, {_WHOLE.format('f')}::BIGINT AS cost, lo <> hi AS tied FROM span JOIN dens USING (pid)"))
 def basins_topo(spark, sf):
-    return basins.topographic(_one_area(spark, sf), lambda p: near_pairs(p, carry=("f", "ls"))).select("pid", "root", rounded("cost", 3).alias("cost"), "tied")
+    return basins.topographic(_field(spark, sf)).select("pid", "root", F.expr(_WHOLE.format("cost")).cast("long").alias("cost"), "tied")
+
+
+@register("basins_topo_bare")
+def basins_topo_bare(spark, sf):
+    """Distances without the minimum's own value."""
+    return basins.topographic(_field(spark, sf), offset=False).select("pid", "root", F.expr(_WHOLE.format("cost")).cast("long").alias("cost"), "tied")
 
 
 @register("basins_flood")
 def basins_flood(spark, sf):
-    f = _one_area(spark, sf)
-    return basins.immersion(f, near_pairs(f, carry=("f",)))
+    return basins.immersion(_field(spark, sf))
 
 
-@register("watershed_nodes")
+@register("watershed_nodes", S.query(_ties("0"), "SELECT pid, lo AS low_root, hi AS high_root, lo <> hi AS is_watershed FROM span"))
 def watershed_nodes(spark, sf):
-    f = _one_area(spark, sf)
-    return basins.watershed_nodes(f, near_pairs(f, carry=("f",)))
+    return basins.watershed_nodes(_field(spark, sf))
 
 
 # --- phase one --------------------------------------------------------------------------------------------------
@@ -251,8 +269,7 @@ def tree_list(spark, sf):
 
 @register("seg_parts")
 def seg_parts(spark, sf):
-    s = segmented(spark, sf).where("area_id = 0")
-    return segment.split_parts(s).groupBy("area_id", "seg").agg(F.count_distinct("part").alias("parts"))
+    return segment.split_parts(segmented(spark, sf)).groupBy("area_id", "seg").agg(F.count_distinct("part").alias("parts"))
 
 
 # --- ablations --------------------------------------------------------------------------------------------------
@@ -277,7 +294,7 @@ _CHM = [*S.base(), ("c0", "SELECT area_id, floor(x / 500.0)::BIGINT AS cx, floor
     ("off", "SELECT i, j FROM (SELECT unnest([-1, 0, 1]) AS i), (SELECT unnest([-1, 0, 1]) AS j) WHERE i <> 0 OR j <> 0"),
     ("told", "SELECT area_id, cx + i AS cx, cy + j AS cy, floor(avg(h) + 0.5)::BIGINT AS h FROM c0, off GROUP BY area_id, cx + i, cy + j HAVING count(*) >= 3"),
     ("chm", "SELECT * FROM c0 UNION ALL SELECT * FROM told WHERE NOT EXISTS (SELECT 1 FROM c0 WHERE c0.area_id = told.area_id AND c0.cx = told.cx AND c0.cy = told.cy)")]
-_ID = "area_id * 1000000000000 + (cx + 500000) * 1000000 + (cy + 500000)"
+_ID = "area_id::BIGINT * 281474976710656 + (cx + 8388608) * 16777216 + (cy + 8388608)"
 _TOPS = [*_CHM, ("tp", f"SELECT area_id, cx, cy, h, {_ID} AS seed FROM chm a WHERE h >= 2000 AND NOT EXISTS (SELECT 1 FROM chm b WHERE b.area_id = a.area_id AND b.h >= 2000 AND b.cx BETWEEN a.cx - 2 AND a.cx + 2 AND b.cy BETWEEN a.cy - 2 AND a.cy + 2 AND (b.h > a.h OR (b.h = a.h AND (b.cx < a.cx OR (b.cx = a.cx AND b.cy < a.cy)))))")]
 
 
@@ -335,6 +352,8 @@ def _method(spark, sf, name: str) -> DataFrame:
         "voronoi": lambda: raster.to_points(pts, raster.voronoi(_chm(spark, sf), _tops(spark, sf))),
         "raster_watershed": lambda: raster.to_points(pts, raster.watershed(_chm(spark, sf), tolerance=1000)),
         "topdown": lambda: pointwise.topdown(pts),
+        "raster_watershed_plain": lambda: raster.to_points(pts, raster.watershed(_chm(spark, sf))),
+        "combined": lambda: pointwise.combined(pts, _tops(spark, sf)),
     }[name]
     return stage(spark, sf, f"method {name}", lambda: make().select("area_id", "pid", "x", "y", "z", "tree_id", "seg"))
 
@@ -349,7 +368,8 @@ def base_topdown(spark, sf):
 
 @register("base_kmeans")
 def base_kmeans(spark, sf):
-    return pointwise.kmeans(points(spark, sf).where("area_id < 3"), k=24).groupBy("area_id", "seg").agg(F.count(F.lit(1)).alias("n_points"))
+    """As many centres as the raster has tops."""
+    return pointwise.kmeans(points(spark, sf), k=max(1, _tops(spark, sf).count())).groupBy("area_id", "seg").agg(F.count(F.lit(1)).alias("n_points"))
 
 
 @register("base_meanshift")
@@ -410,7 +430,13 @@ def match_report(spark, sf):
     return r.withColumns({"f1": rounded("f1"), "rmse_xy": rounded("rmse_xy", 3), "rmse_h": rounded("rmse_h", 3)})
 
 
-@register("rate_noisy")
+_NOISY = [*_TREES, ("given", """SELECT false AS noisy, area_id, tree_id, x, y, height FROM field UNION ALL
+    SELECT true, area_id, tree_id, CASE WHEN tree_id % 10 = 0 THEN x + 5000 ELSE x END, y, CASE WHEN tree_id % 10 = 1 THEN height + 6000 ELSE height END FROM field WHERE tree_id % 10 <> 2"""),
+    ("nc", "SELECT noisy, g.area_id, tree_id, seg, (g.x - t.x) * (g.x - t.x) + (g.y - t.y) * (g.y - t.y) AS d2, abs(g.height - t.height) AS dh FROM given g JOIN found t ON t.area_id = g.area_id WHERE d2 <= 2250000 AND abs(g.height - t.height) <= 3000"),
+    ("nm", "SELECT noisy, area_id, tree_id, seg FROM nc QUALIFY row_number() OVER (PARTITION BY noisy, area_id, tree_id ORDER BY d2, dh, tree_id, seg) = 1 AND row_number() OVER (PARTITION BY noisy, area_id, seg ORDER BY d2, dh, tree_id, seg) = 1")]
+
+
+@register("rate_noisy", S.query(_NOISY, "SELECT area_id, count(*) AS n_field, count(seg) AS n_matched, count(seg)::DOUBLE / count(*) AS rate, noisy FROM given LEFT JOIN nm USING (noisy, area_id, tree_id) GROUP BY area_id, noisy"))
 def rate_noisy(spark, sf):
     """Clean against corrupted inventory."""
     out = None
@@ -439,51 +465,137 @@ def point_pair_index(spark, sf):
     return evaluate.point_agreement(segmented(spark, sf)).select("area_id", "n", rounded("pair_index").alias("pair_index"))
 
 
-def all_rates(spark, sf) -> DataFrame:
-    """(method, area_id, n_field, n_matched, n_found, rate, density_class) of the five methods."""
+# --- methods that SQL can follow, side by side ------------------------------------------------------------------
+_N = len(S.base())
+_XY = "p.area_id = c.area_id AND c.cx = floor(p.x / 500.0) AND c.cy = floor(p.y / 500.0)"
+_RATES = [*S.trees("cone", "top"), *_TOPS[_N:],
+    ("near_v", "SELECT c.area_id, c.cx, c.cy, c.h, t.seed, t.h AS top, (c.cx - t.cx) * (c.cx - t.cx) + (c.cy - t.cy) * (c.cy - t.cy) AS d2 FROM chm c JOIN tp t ON t.area_id = c.area_id"),
+    ("crown_v", "SELECT * FROM (SELECT * FROM near_v QUALIFY row_number() OVER (PARTITION BY area_id, cx, cy ORDER BY d2, seed) = 1) WHERE sqrt(d2::DOUBLE) * 500 <= 0.6 * top AND h >= 0.3 * top"),
+    *_WS[len(_CHM):],
+    ("crown_w", "SELECT area_id, cx, cy, root AS seed FROM cells JOIN wr USING (pid)"),
+    ("near_c", "SELECT p.pid, t.seed, (p.x - (t.cx * 500 + 250)) * (p.x - (t.cx * 500 + 250)) + (p.y - (t.cy * 500 + 250)) * (p.y - (t.cy * 500 + 250)) AS d2 FROM pts p JOIN tp t ON t.area_id = p.area_id"),
+    ("seed_c", "SELECT pid, seed FROM near_c WHERE d2 <= 16000000 QUALIFY row_number() OVER (PARTITION BY pid ORDER BY d2, seed) = 1"),
+    ("lab", f"""SELECT 'two_phase' AS method, area_id, pid, x, y, z, seg FROM seg
+     UNION ALL SELECT 'voronoi', p.area_id, p.pid, x, y, z, c.seed FROM pts p JOIN crown_v c ON {_XY}
+     UNION ALL SELECT 'raster_watershed_plain', p.area_id, p.pid, x, y, z, c.seed FROM pts p JOIN crown_w c ON {_XY}
+     UNION ALL SELECT 'combined', p.area_id, p.pid, x, y, z, c.seed FROM pts p JOIN seed_c c USING (pid)"""),
+    ("mfound", "SELECT method, area_id, seg, arg_max(x, (z, -pid)) AS x, arg_max(y, (z, -pid)) AS y, max(z) AS height FROM lab GROUP BY ALL"),
+    ("mc", "SELECT t.method, f.area_id, tree_id, seg, (f.x - t.x) * (f.x - t.x) + (f.y - t.y) * (f.y - t.y) AS d2, abs(f.height - t.height) AS dh FROM field f JOIN mfound t ON t.area_id = f.area_id WHERE d2 <= 2250000 AND abs(f.height - t.height) <= 3000"),
+    ("mm", "SELECT method, area_id, tree_id, seg FROM mc QUALIFY row_number() OVER (PARTITION BY method, area_id, tree_id ORDER BY d2, dh, tree_id, seg) = 1 AND row_number() OVER (PARTITION BY method, area_id, seg ORDER BY d2, dh, tree_id, seg) = 1"),
+    *_DENS[_N:],
+    ("dc", "SELECT area_id, CASE WHEN density >= (SELECT quantile_cont(density, 0.5) FROM ad) THEN 'high' ELSE 'low' END AS density_class FROM ad"),
+    ("mr", """SELECT method, area_id, n_field, coalesce(n_matched, 0) AS n_matched, n_found, coalesce(n_matched, 0)::DOUBLE / n_field AS rate, density_class FROM
+      (SELECT area_id, count(*) AS n_field FROM field GROUP BY 1) JOIN (SELECT method, area_id, count(*) AS n_found FROM mfound GROUP BY ALL) USING (area_id)
+      LEFT JOIN (SELECT method, area_id, count(*) AS n_matched FROM mm GROUP BY ALL) USING (method, area_id) JOIN dc USING (area_id)""")]
+RATED = ("two_phase", "voronoi", "raster_watershed_plain", "combined")
+
+
+def _rates(spark, sf, methods, mode: str, cloud: DataFrame, labelled) -> DataFrame:
+    field, out = materialise(_field_trees(spark, sf), "field"), None
+    for m in methods:
+        found = materialise(evaluate.trees(labelled(m)), "found")
+        r = evaluate.rate(evaluate.match(evaluate.candidates(found, field), mode), field).join(found.groupBy("area_id").agg(F.count(F.lit(1)).alias("n_found")), "area_id").withColumn("method", F.lit(m))
+        out = r if out is None else out.unionByName(r)
+    return out.join(evaluate.area_density(cloud).select("area_id", "density_class"), "area_id").select("method", "area_id", "n_field", "n_matched", "n_found", "rate", "density_class")
+
+
+@register("rates_by_method", S.query(_RATES, "SELECT * FROM mr"))
+def rates_by_method(spark, sf):
+    """Rates of the methods that SQL can follow, matched by mutual best."""
+    return stage(spark, sf, "rates", lambda: _rates(spark, sf, RATED, "mutual", points(spark, sf), lambda m: _method(spark, sf, m)))
+
+
+@register("method_wins", S.query(_RATES, "SELECT method, count(*) FILTER (WHERE k = 1) AS wins FROM (SELECT method, rank() OVER (PARTITION BY area_id ORDER BY rate DESC) AS k FROM mr) GROUP BY method"))
+def method_wins(spark, sf):
+    return evaluate.wins(rates_by_method(spark, sf))
+
+
+@register("ratio_next_best", S.query([*_RATES, ("m", "SELECT density_class, method, avg(rate) AS m FROM mr GROUP BY ALL")],
+    f"SELECT density_class, {rounded_sql('max(m) FILTER (WHERE method = $$two_phase$$)')} AS own, {rounded_sql('max(m) FILTER (WHERE method <> $$two_phase$$)')} AS next_best, {rounded_sql('max(m) FILTER (WHERE method = $$two_phase$$) / max(m) FILTER (WHERE method <> $$two_phase$$)')} AS ratio FROM m GROUP BY 1"))
+def ratio_next_best(spark, sf):
+    r = evaluate.ratio_to_next(rates_by_method(spark, sf), "two_phase")
+    return r.select("density_class", *[rounded(c).alias(c) for c in ("own", "next_best", "ratio")])
+
+
+# --- the five compared methods ----------------------------------------------------------------------------------
+#: Settings tried for the raster methods; the point method keeps published values, the two-phase method tunes itself.
+GRIDS = {
+    "grow": [{"th_seed": a, "th_crown": b} for a, b in ((0.45, 0.55), (0.3, 0.45), (0.6, 0.7))],
+    "voronoi": [{"crown_factor": a, "exclusion": b} for a, b in ((0.6, 0.3), (0.4, 0.3), (0.2, 0.5))],
+    "raster_watershed": [{"tolerance": t} for t in (500, 1000, 3000)],
+}
+
+
+def _raster(name: str, pts: DataFrame, model: DataFrame, seeds: DataFrame, **how) -> DataFrame:
+    crowns = {"grow": lambda: raster.grow(model, seeds, **how), "voronoi": lambda: raster.voronoi(model, seeds, **how), "raster_watershed": lambda: raster.watershed(model, **how)}[name]()
+    return raster.to_points(pts, crowns)
+
+
+def compared(spark, sf, shape: str = "cone", dominant: str = "top", thin: int = 1) -> tuple[DataFrame, DataFrame]:
+    """(rates, times) of the five methods on one forest: raster methods by the best of ``GRIDS``, whose search is their tuning time."""
+
+    def make() -> tuple[DataFrame, DataFrame]:
+        pts, field, rows = points(spark, sf, shape, thin), materialise(_field_trees(spark, sf), "field"), []
+        labels: dict[str, DataFrame] = {}
+
+        def run(name: str, tuning_s: float, params: int, plan) -> None:
+            planned, ran = evaluate.timed(lambda: labels.setdefault(name, materialise(plan().select("area_id", "pid", "x", "y", "z", "seg"), "labels")))
+            rows.append((name, planned + ran, tuning_s, params))
+
+        began = time.perf_counter()
+        eps = materialise(tuning.pick_epsilon(pts).select("area_id", "eps"), "eps")
+        run("two_phase", time.perf_counter() - began, 1, lambda: segment.find_trees(pts, dominant, eps))
+        model = materialise(raster.chm(pts), "chm")
+        seeds = materialise(raster.tops(model), "tops")
+        for name, grid in GRIDS.items():
+            best, _, spent = evaluate.grid_search(lambda name=name, **how: _raster(name, pts, model, seeds, **how), grid, field)
+            run(name, spent, len(best) + 2, lambda name=name, best=best: _raster(name, pts, materialise(raster.chm(pts), "chm"), seeds, **best))
+        run("topdown", 0.0, 5, lambda: pointwise.topdown(pts))
+        rates = _rates(spark, sf, METHODS, "greedy", pts, labels.__getitem__)
+        times = spark.createDataFrame(rows, "method string, seconds double, tuning_seconds double, user_parameters int")
+        return materialise(rates, "rates"), materialise(times, "times")
 
-    def make() -> DataFrame:
-        field, out = _field_trees(spark, sf), None
-        for m in METHODS:
-            found = materialise(evaluate.trees(_method(spark, sf, m)), "found")
-            r = evaluate.rate(evaluate.match(evaluate.candidates(found, field)), field).join(found.groupBy("area_id").agg(F.count(F.lit(1)).alias("n_found")), "area_id", "left").withColumn("method", F.lit(m))
-            out = r if out is None else out.unionByName(r)
-        return out.join(evaluate.area_density(points(spark, sf)).select("area_id", "density_class"), "area_id")
+    key = (spark.sparkContext.applicationId, sf, shape, dominant, thin)
+    if key not in _COMPARED:
+        _COMPARED[key] = make()
+    return _COMPARED[key]
 
-    return stage(spark, sf, "all rates", make)
+
+_COMPARED: dict[tuple, tuple[DataFrame, DataFrame]] = {}
 
 
 @register("compare_methods")
 def compare_methods(spark, sf):
-    return all_rates(spark, sf)
+    return compared(spark, sf)[0]
 
 
-@register("method_wins")
-def method_wins(spark, sf):
-    return evaluate.wins(all_rates(spark, sf))
+@register("compare_vase")
+def compare_vase(spark, sf):
+    """Crowns that join: bottoms are the reliable side."""
+    return compared(spark, sf, "vase", "bottom")[0]
 
 
-@register("ratio_next_best")
-def ratio_next_best(spark, sf):
-    return evaluate.ratio_to_next(all_rates(spark, sf), "two_phase")
+@register("compare_sparse")
+def compare_sparse(spark, sf):
+    """A quarter of the returns."""
+    return compared(spark, sf, "vase", "bottom", 4)[0]
+
+
+@register("compare_wins")
+def compare_wins(spark, sf):
+    """In how many areas each of the five is best, on three forests."""
+    out = None
+    for name, how in (("cone", {}), ("vase", {"shape": "vase", "dominant": "bottom"}), ("sparse vase", {"shape": "vase", "dominant": "bottom", "thin": 4})):
+        rates = compared(spark, sf, **how)[0]
+        part = evaluate.wins(rates).join(rates.groupBy("method").agg(rounded(F.avg("rate")).alias("mean_rate"), rounded(F.sum("n_matched") / F.sum("n_found")).alias("precision")), "method").select(F.lit(name).alias("forest"), "*")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
 @register("compare_times")
 def compare_times(spark, sf):
-    """Seconds of each method over all areas, tuning apart; the two-phase method tunes itself and asks for one Boolean."""
-    pts, rows = points(spark, sf), []
-    runs = {
-        "two_phase": lambda: segment.find_trees(pts, "top"),
-        "grow": lambda: raster.grow(m := raster.chm(pts), raster.tops(m)),
-        "voronoi": lambda: raster.voronoi(m := raster.chm(pts), raster.tops(m)),
-        "raster_watershed": lambda: raster.watershed(raster.chm(pts), tolerance=1000),
-        "topdown": lambda: pointwise.topdown(pts),
-    }
-    params = {"two_phase": 1, "grow": 5, "voronoi": 4, "raster_watershed": 3, "topdown": 5}
-    for m, run in runs.items():
-        planned, ran = evaluate.timed(run)
-        rows.append((m, planned + ran, params[m]))
-    return spark.createDataFrame(rows, "method string, seconds double, user_parameters int")
+    """Seconds of each method over all areas; of tuning apart, and how many parameters a user sets."""
+    return compared(spark, sf)[1]
 
 
 @register("cost_counters")
@@ -520,15 +632,18 @@ for _name, _make in (("sparse_parts", fixtures.part_forest), ("sparse_customers"
 
     @register(_name)
     def sparse(spark, sf, name=_name, make=_make):
-        """Phase one on forests of many small trees, where the walk has to climb."""
+        """The whole method on forests of many small trees, where the walk has to climb."""
         pts = stage(spark, sf, name, lambda: make(spark, sf))
-        return tuning.pick_epsilon(pts).select("area_id", "eps", rounded("valence").alias("valence"), "converged")
+        eps = stage(spark, sf, f"{name} eps", lambda: tuning.pick_epsilon(pts))
+        found = stage(spark, sf, f"{name} trees", lambda: segment.find_trees(pts, "top", eps.select("area_id", "eps")))
+        n = found.groupBy("area_id").agg(F.count(F.lit(1)).alias("n_points"), F.count_distinct("cid").alias("clusters"), F.count_distinct("seg").alias("segments"))
+        return eps.select("area_id", "eps", rounded("valence").alias("valence"), "converged").join(n, "area_id")
 
 
 for _name, _make in (("cloud_orders", fixtures.orders_cloud), ("cloud_events", fixtures.events_cloud), ("cloud_embeddings", fixtures.embedding_cloud)):
 
     @register(_name)
     def other_cloud(spark, sf, make=_make, name=_name):
-        """Clouds that are no forests: basins of density at a fixed radius."""
+        """Clouds that are no forests, through the whole method with a radius from the walk."""
         pts = stage(spark, sf, name, lambda: make(spark, sf).select("area_id", "pid", "x", "y", "z"))
-        return segment.density_basins(pts, 600).groupBy("root").agg(F.count(F.lit(1)).alias("n"))
+        return segment.find_trees(pts, "top").groupBy("seg").agg(F.count(F.lit(1)).alias("n"))

@@ -45,6 +45,15 @@ def near(name: str, src: str, r: int, extra: str = "", strict: bool = True, keys
     )
 
 
+def near_in_cells(name: str, src: str, r: int) -> list[tuple[str, str]]:
+    """The same pairs through cells of side r, for clouds in which bands hold many points."""
+    return [
+        (f"{name}_to", f"SELECT area_id, pid AS q, x AS qx, y AS qy, z AS qz, floor(x / {r}.0) + i AS cx, floor(y / {r}.0) + j AS cy FROM {src}, (SELECT unnest([-1, 0, 1]) AS i), (SELECT unnest([-1, 0, 1]) AS j)"),
+        (name, f"SELECT area_id, p, q, (x - qx) * (x - qx) + (y - qy) * (y - qy) AS d2, z - qz AS dz FROM (SELECT *, pid AS p, floor(x / {r}.0) AS cx, floor(y / {r}.0) AS cy FROM {src}) JOIN {name}_to USING (area_id, cx, cy) "
+               f"WHERE p <> q AND (x - qx) * (x - qx) + (y - qy) * (y - qy) < {r * r}"),
+    ]
+
+
 def parents(name: str, pts: str, arcs: str, f: str, ln: str) -> list[tuple[str, str]]:
     fp, fq = f"p_{f}", f"q_{f}"
     return [

@@ -96,9 +96,9 @@ def near_pairs_cylinder(spark, sf):
     return M._digest(graph.cylinder(M._tall(spark, sf)).where("p < q"))
 
 
-@register("near_pairs_bruteforce", S.query([*B, S.near("a", "pts", EPS)], f"SELECT area_id, p AS pid, {M._DIGEST} FROM a WHERE area_id = 1 GROUP BY ALL"))
+@register("near_pairs_bruteforce", S.query([*B, S.near("a", "pts", EPS)], f"SELECT area_id, p AS pid, {M._DIGEST} FROM a GROUP BY ALL"))
 def near_pairs_bruteforce(spark, sf):
-    return M._digest(brute_pairs(graph.with_radius(points(spark, sf).where("area_id = 1"), EPS)))
+    return M._digest(brute_pairs(graph.with_radius(points(spark, sf), EPS)))
 
 
 @register("join_broadcast_params", S.query(B, f"SELECT area_id, pid, {EPS}::BIGINT AS r FROM pts"))
@@ -235,9 +235,9 @@ def agg_tree_summary(spark, sf):
     return points(spark, sf).groupBy("area_id", "tree_id").agg(F.max_by("pid", F.struct("z", -C("pid"))).alias("top"), F.max("z").alias("height"), F.count(F.lit(1)).alias("n"))
 
 
-@register("agg_height_percentiles", S.query(B, "SELECT tree_id, quantile_cont(z::DOUBLE, 0.25) AS p25, quantile_cont(z::DOUBLE, 0.5) AS p50, quantile_cont(z::DOUBLE, 0.75) AS p75 FROM pts GROUP BY 1"))
+@register("agg_height_percentiles", S.query(B, "SELECT tree_id, quantile_cont(z::DOUBLE, 0.25) AS p25, quantile_cont(z::DOUBLE, 0.5) AS p50, quantile_cont(z::DOUBLE, 0.75) AS p75, quantile_cont(z::DOUBLE, 0.95) AS p95 FROM pts GROUP BY 1"))
 def agg_height_percentiles(spark, sf):
-    return points(spark, sf).groupBy("tree_id").agg(*[F.percentile("z", F.lit(p)).alias(f"p{int(p * 100)}") for p in (0.25, 0.5, 0.75)])
+    return points(spark, sf).groupBy("tree_id").agg(*[F.percentile("z", F.lit(p)).alias(f"p{int(p * 100)}") for p in (0.25, 0.5, 0.75, 0.95)])
 
 
 @register("agg_height_sketch")
@@ -247,9 +247,10 @@ def agg_height_sketch(spark, sf):
     return s.select("area_id", F.expr("kll_sketch_get_quantile_bigint(s, 0.5)").alias("p50"), "approx")
 
 
-@register("agg_stats", S.query(B, f"SELECT area_id, {rounded_sql('avg(height)', 3)} AS mean_h, {rounded_sql('stddev_pop(height)', 3)} AS sd_h, count(*) AS n FROM field GROUP BY 1"))
+@register("agg_stats", S.query(B, f"SELECT area_id, {rounded_sql('avg(height)', 3)} AS mean_h, {rounded_sql('stddev_pop(height)', 3)} AS sd_h, {rounded_sql('avg(dbh)', 3)} AS mean_d, {rounded_sql('stddev_pop(dbh)', 3)} AS sd_d, {rounded_sql('CASE WHEN count(*) > 1 THEN corr(height, dbh) END', 4)} AS r, count(*) AS n FROM field GROUP BY 1"))
 def agg_stats(spark, sf):
-    return fixtures.field_trees(spark, sf).groupBy("area_id").agg(rounded(F.avg("height"), 3).alias("mean_h"), rounded(F.stddev_pop("height"), 3).alias("sd_h"), F.count(F.lit(1)).alias("n"))
+    f = fixtures.field_trees(spark, sf).groupBy("area_id")
+    return f.agg(rounded(F.avg("height"), 3).alias("mean_h"), rounded(F.stddev_pop("height"), 3).alias("sd_h"), rounded(F.avg("dbh"), 3).alias("mean_d"), rounded(F.stddev_pop("dbh"), 3).alias("sd_d"), rounded(F.corr("height", "dbh"), 4).alias("r"), F.count(F.lit(1)).alias("n"))
 
 
 @register("agg_filtered", S.query(B, "SELECT area_id, count(*) FILTER (WHERE z > 10000) AS tall, count(*) FILTER (WHERE z <= 10000) AS low, sum(z) FILTER (WHERE pid % 2 = 0)::BIGINT AS even_z FROM pts GROUP BY 1"))
@@ -257,34 +258,38 @@ def agg_filtered(spark, sf):
     return points(spark, sf).groupBy("area_id").agg(F.count_if(C("z") > 10000).alias("tall"), F.count_if(C("z") <= 10000).alias("low"), F.expr("sum(z) FILTER (WHERE pid % 2 = 0)").alias("even_z"))
 
 
-_REG = [*B, ("byr", "SELECT region, area_id, count(*) AS n, sum(height)::BIGINT AS h FROM field GROUP BY ALL")]
+@register("agg_rollup_region", S.query([*M._MUTUAL, ("byr", "SELECT f.region, f.area_id, count(*) AS n, count(m.seg) AS matched FROM field f LEFT JOIN mutual m USING (area_id, tree_id) GROUP BY ALL")],
+    "SELECT coalesce(region, 'all') AS region, coalesce(area_id, -1) AS area_id, sum(n)::BIGINT AS n, sum(matched)::BIGINT AS matched FROM byr GROUP BY ROLLUP (byr.region, byr.area_id)"))
+def agg_rollup_region(spark, sf):
+    """Field trees and matched ones by region, area, and in all."""
+    f = fixtures.field_trees(spark, sf).join(M._mutual(spark, sf).select("area_id", "tree_id", "seg"), ["area_id", "tree_id"], "left")
+    return f.rollup("region", "area_id").agg(F.count(F.lit(1)).alias("n"), F.count("seg").alias("matched")).select(F.coalesce("region", F.lit("all")).alias("region"), F.coalesce("area_id", F.lit(-1)).alias("area_id"), "n", "matched")
 
 
-@register("agg_rollup_region", S.query(_REG, "SELECT coalesce(region, 'all') AS region, coalesce(area_id, -1) AS area_id, sum(n)::BIGINT AS n, sum(h)::BIGINT AS h FROM byr GROUP BY ROLLUP (byr.region, byr.area_id)"))
-def agg_rollup_region(spark, sf):
-    return fixtures.field_trees(spark, sf).rollup("region", "area_id").agg(F.count(F.lit(1)).alias("n"), F.sum("height").alias("h")).select(F.coalesce("region", F.lit("all")).alias("region"), F.coalesce("area_id", F.lit(-1)).alias("area_id"), "n", "h")
+_ALL = "coalesce(method, 'all') AS method"
 
 
-@register("agg_cube_method", S.query(B, "SELECT coalesce(area_id, -1) AS area_id, coalesce(slot, -1) AS slot, count(*) AS n FROM (SELECT area_id, tree_id % 3 AS slot FROM field) t GROUP BY CUBE (t.area_id, t.slot)"))
+@register("agg_cube_method", S.query(M._RATES, f"SELECT {_ALL}, coalesce(density_class, 'all') AS density_class, {rounded_sql('avg(rate)')} AS mean_rate, count(*) AS n FROM mr GROUP BY CUBE (mr.method, mr.density_class)"))
 def agg_cube_method(spark, sf):
-    return fixtures.field_trees(spark, sf).withColumn("slot", C("tree_id") % 3).cube("area_id", "slot").agg(F.count(F.lit(1)).alias("n")).select(F.coalesce("area_id", F.lit(-1)).alias("area_id"), F.coalesce("slot", F.lit(-1)).alias("slot"), "n")
+    c = M.rates_by_method(spark, sf).cube("method", "density_class").agg(rounded(F.avg("rate")).alias("mean_rate"), F.count(F.lit(1)).alias("n"))
+    return c.select(F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("density_class", F.lit("all")).alias("density_class"), "mean_rate", "n")
 
 
-@register("agg_grouping_sets", S.query(B, "SELECT coalesce(area_id, -1) AS area_id, coalesce(slot, -1) AS slot, grouping(t.area_id, t.slot)::BIGINT AS g, count(*) AS n FROM (SELECT area_id, tree_id % 3 AS slot FROM field) t GROUP BY GROUPING SETS ((t.slot, t.area_id), (t.slot), ())"))
+@register("agg_grouping_sets", S.query(M._RATES, f"SELECT {_ALL}, coalesce(area_id, -1) AS area_id, grouping(mr.method, mr.area_id)::BIGINT AS g, {rounded_sql('avg(rate)')} AS mean_rate FROM mr GROUP BY GROUPING SETS ((mr.method, mr.area_id), (mr.method), ())"))
 def agg_grouping_sets(spark, sf):
-    f = fixtures.field_trees(spark, sf).withColumn("slot", C("tree_id") % 3)
-    return f.groupingSets([[C("slot"), C("area_id")], [C("slot")], []], C("area_id"), C("slot")).agg(F.grouping_id().cast("long").alias("g"), F.count(F.lit(1)).alias("n")).select(F.coalesce("area_id", F.lit(-1)).alias("area_id"), F.coalesce("slot", F.lit(-1)).alias("slot"), "g", "n")
+    r = M.rates_by_method(spark, sf).groupingSets([[C("method"), C("area_id")], [C("method")], []], C("method"), C("area_id"))
+    return r.agg(F.grouping_id().cast("long").alias("g"), rounded(F.avg("rate")).alias("mean_rate")).select(F.coalesce("method", F.lit("all")).alias("method"), F.coalesce("area_id", F.lit(-1)).alias("area_id"), "g", "mean_rate")
 
 
-@register("agg_pivot_rates", S.query(B, "SELECT area_id, count(*) FILTER (WHERE slot = 0) AS s0, count(*) FILTER (WHERE slot = 1) AS s1, count(*) FILTER (WHERE slot = 2) AS s2 FROM (SELECT area_id, tree_id % 3 AS slot FROM field) GROUP BY 1"))
+@register("agg_pivot_rates", S.query(M._RATES, "SELECT area_id, " + ", ".join(f"max(rate) FILTER (WHERE method = '{m}') AS {m}" for m in M.RATED) + " FROM mr GROUP BY 1"))
 def agg_pivot_rates(spark, sf):
-    p = fixtures.field_trees(spark, sf).withColumn("slot", C("tree_id") % 3).groupBy("area_id").pivot("slot", [0, 1, 2]).agg(F.count(F.lit(1)))
-    return p.select("area_id", *[F.coalesce(C(str(k)), F.lit(0)).cast("long").alias(f"s{k}") for k in range(3)])
+    """Areas by methods."""
+    return M.rates_by_method(spark, sf).groupBy("area_id").pivot("method", list(M.RATED)).agg(F.max("rate"))
 
 
-@register("agg_unpivot_rates", S.query(B, "SELECT area_id, unnest(['s0', 's1', 's2']) AS slot, unnest([count(*) FILTER (WHERE tree_id % 3 = 0), count(*) FILTER (WHERE tree_id % 3 = 1), count(*) FILTER (WHERE tree_id % 3 = 2)]) AS n FROM field GROUP BY area_id"))
+@register("agg_unpivot_rates", S.query(M._RATES, "SELECT area_id, method, rate FROM mr"))
 def agg_unpivot_rates(spark, sf):
-    return agg_pivot_rates(spark, sf).unpivot(["area_id"], ["s0", "s1", "s2"], "slot", "n")
+    return agg_pivot_rates(spark, sf).unpivot(["area_id"], list(M.RATED), "method", "rate").where("rate is not null")
 
 
 @register("agg_sort_based", S.query(B, "SELECT area_id, max(CAST(z AS VARCHAR)) AS top, count(*) AS n FROM pts GROUP BY 1"))
@@ -299,9 +304,9 @@ def agg_contingency(spark, sf):
     return contingency(segmented(spark, sf))
 
 
-@register("agg_collect_neighbours", S.query([*B, S.near("a", "pts", 250)], "SELECT p AS pid, string_agg(q, ',' ORDER BY q) AS near FROM a WHERE p % 97 = 0 GROUP BY p"))
+@register("agg_collect_neighbours", S.query([*B, S.near("a", "pts", 250)], "SELECT p AS pid, string_agg(q, ',' ORDER BY q) AS near FROM a GROUP BY p"))
 def agg_collect_neighbours(spark, sf):
-    a = near_pairs(graph.with_radius(points(spark, sf), 250)).where("p % 97 = 0")
+    a = near_pairs(graph.with_radius(points(spark, sf), 250))
     return a.groupBy(C("p").alias("pid")).agg(F.array_join(F.sort_array(F.collect_list("q")), ",").alias("near"))
 
 
@@ -312,10 +317,10 @@ def win_point_id(spark, sf):
     return table(spark, sf, "lineitem").select("l_orderkey", "l_partkey", "l_linenumber", F.row_number().over(order).cast("long").alias("k"))
 
 
-@register("win_rank_methods")
+@register("win_rank_methods", S.query(M._RATES, "SELECT method, area_id, rate, rank() OVER w::INTEGER AS rank, dense_rank() OVER w::INTEGER AS dense FROM mr WINDOW w AS (PARTITION BY area_id ORDER BY rate DESC)"))
 def win_rank_methods(spark, sf):
     w = W.partitionBy("area_id").orderBy(F.desc("rate"))
-    return M.all_rates(spark, sf).select("method", "area_id", "rate", F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"))
+    return M.rates_by_method(spark, sf).select("method", "area_id", "rate", F.rank().over(w).alias("rank"), F.dense_rank().over(w).alias("dense"))
 
 
 @register("win_ladder_cumsum", S.query(M._LADDER, "SELECT area_id, rung, arcs2::BIGINT AS arcs2 FROM lad"))
@@ -395,12 +400,12 @@ def set_union_raw(spark, sf):
 
 
 def _both_arcs(spark, sf) -> tuple[DataFrame, DataFrame]:
-    a = graph.planar(points(spark, sf).where("area_id = 1"), EPS).where("p < q").select("area_id", "p", "q")
-    b = graph.cylinder(M._tall(spark, sf).where("area_id = 1")).where("p < q").select("area_id", "p", "q")
+    a = graph.planar(points(spark, sf), EPS).where("p < q").select("area_id", "p", "q")
+    b = graph.cylinder(M._tall(spark, sf)).where("p < q").select("area_id", "p", "q")
     return a, b
 
 
-_BOTH = [*S.cylinder(), ("pa", "SELECT area_id, p, q FROM arcs0 WHERE p < q AND area_id = 1"), ("pb", "SELECT area_id, p, q FROM arcs2 WHERE p < q AND area_id = 1")]
+_BOTH = [*S.cylinder(), ("pa", "SELECT area_id, p, q FROM arcs0 WHERE p < q"), ("pb", "SELECT area_id, p, q FROM arcs2 WHERE p < q")]
 
 
 @register("set_intersect_arcs", S.query(_BOTH, "SELECT count(*) AS n, sum(p)::BIGINT AS s FROM (SELECT * FROM pa INTERSECT SELECT * FROM pb)"))
@@ -424,7 +429,12 @@ def set_distinct_halo(spark, sf):
     return p.where(C("t") == C("own")).select("area_id", "pid", C("t.tx").alias("tx"), C("t.ty").alias("ty"))
 
 
-@register("set_diff_segmentations")
+_TWO = [*S.cylinder(), *S.side("up", 0.7), *S.side("down", 0.1), *S.side("neg", 0.1),
+    ("one_way", "SELECT t.pid, min(t.pid) OVER (PARTITION BY t.area_id, t.cid, u.label, d.label) AS seg FROM tall t JOIN up_lab u USING (pid) JOIN down_lab d USING (pid)"),
+    ("other", "SELECT t.pid, min(t.pid) OVER (PARTITION BY t.area_id, t.cid, u.label, d.label) AS seg FROM tall t JOIN up_lab u USING (pid) JOIN neg_lab d USING (pid)")]
+
+
+@register("set_diff_segmentations", S.query(_TWO, "SELECT *, 'reciprocal' AS side FROM (SELECT * FROM one_way EXCEPT ALL SELECT * FROM other) UNION ALL SELECT *, 'negated' FROM (SELECT * FROM other EXCEPT ALL SELECT * FROM one_way)"))
 def set_diff_segmentations(spark, sf):
     a, b = segmented(spark, sf).select("pid", "seg"), segmented(spark, sf, inverse="negate").select("pid", "seg")
     return a.exceptAll(b).withColumn("side", F.lit("reciprocal")).unionByName(b.exceptAll(a).withColumn("side", F.lit("negated")))
@@ -462,10 +472,11 @@ def fn_array(spark, sf):
     return table(spark, sf, "embeddings").select("vec_id", F.size(e).alias("n"), F.array_max(head).cast("double").alias("hi"), F.array_min(head).cast("double").alias("lo"), F.size(F.filter(e, lambda v: v > 0)).alias("pos"), F.element_at(e, 2).cast("double").alias("second"), F.array_contains(F.array(F.lit(1), F.lit(2), C("label")), C("label")).alias("has"))
 
 
-@register("fn_map", S.query(B, "SELECT tree_id, height::DOUBLE AS h, 2 AS n, 'dbh,h' AS ks FROM field"))
+@register("fn_map", S.query(M._RATES, "SELECT area_id, max(rate) FILTER (WHERE method = 'two_phase') AS own, count(*)::INTEGER AS n, string_agg(method, ',' ORDER BY method) AS ks FROM mr GROUP BY 1"))
 def fn_map(spark, sf):
-    m = F.map_from_arrays(F.array(F.lit("h"), F.lit("dbh")), F.array(C("height").cast("double"), C("dbh")))
-    return fixtures.field_trees(spark, sf).withColumn("m", m).select("tree_id", F.element_at("m", F.lit("h")).alias("h"), F.size(F.map_values("m")).alias("n"), F.array_join(F.sort_array(F.map_keys("m")), ",").alias("ks"))
+    """Methods and their rates as a map."""
+    m = M.rates_by_method(spark, sf).groupBy("area_id").agg(F.map_from_entries(F.collect_list(F.struct("method", "rate"))).alias("m"))
+    return m.select("area_id", F.element_at("m", F.lit("two_phase")).alias("own"), F.size(F.map_values("m")).alias("n"), F.array_join(F.sort_array(F.map_keys("m")), ",").alias("ks"))
 
 
 @register("fn_struct", S.query(B, "SELECT area_id, max(height) AS h, arg_max(tree_id, (height, -tree_id)) AS t FROM field GROUP BY 1"))

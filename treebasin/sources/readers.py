@@ -10,6 +10,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
+from pyspark.sql import Window as W
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
 
 POINT = T.StructType([T.StructField("area_id", T.IntegerType()), *[T.StructField(c, T.LongType()) for c in ("pid", "x", "y", "z")]])
@@ -69,14 +70,27 @@ def _to_mm(rows: np.ndarray, scales, offsets) -> list[np.ndarray]:
     return [np.floor((rows[c] * s + o) * 1000 + 0.5).astype(np.int64) for c, s, o in zip("xyz", scales, offsets, strict=True)]
 
 
+#: Bits of a point's number within its file; the file's number lies above them.
+FILE_BITS = 40
+_LASER = "area_id int, pid long, x long, y long, z long, cls int"
+
+
+def _laser_batch(raw: bytes, first: int, file: int, length: int, scales, offsets) -> pa.RecordBatch:
+    rows = np.frombuffer(raw, np.uint8).reshape(-1, length)[:, : _RECORD.itemsize].copy().view(_RECORD).ravel()
+    x, y, z = _to_mm(rows, scales, offsets)
+    pid = np.arange(first, first + len(rows), dtype=np.int64) + (file << FILE_BITS)
+    cols = [pa.array(np.full(len(rows), file, np.int32)), pa.array(pid), pa.array(x), pa.array(y), pa.array(z), pa.array(rows["cls"].astype(np.int32))]
+    return pa.record_batch(cols, ["area_id", "pid", "x", "y", "z", "cls"])
+
+
 class _Range(InputPartition):
     def __init__(self, first: int, count: int) -> None:
         self.first, self.count = first, count
 
 
 class _LaserReader(DataSourceReader):
-    def __init__(self, path: str, step: int) -> None:
-        self.path, self.step = path, step
+    def __init__(self, path: str, step: int, file: int) -> None:
+        self.path, self.step, self.file = path, step, file
 
     def partitions(self):
         with open(self.path, "rb") as f:
@@ -88,39 +102,39 @@ class _LaserReader(DataSourceReader):
             offset, length, _, scales, offsets = laser_header(f.read(_HEADER))
             f.seek(offset + partition.first * length)
             raw = f.read(partition.count * length)
-        rows = np.frombuffer(raw, np.uint8).reshape(-1, length)[:, : _RECORD.itemsize].copy().view(_RECORD).ravel()
-        x, y, z = _to_mm(rows, scales, offsets)
-        pid = np.arange(partition.first, partition.first + len(rows), dtype=np.int64)
-        yield pa.record_batch([pa.array(pid), pa.array(x), pa.array(y), pa.array(z), pa.array(rows["cls"].astype(np.int32))], ["pid", "x", "y", "z", "cls"])
+        yield _laser_batch(raw, partition.first, self.file, length, scales, offsets)
 
 
 class LaserSource(DataSource):
-    """``spark.read.format("laser").load(path)``: a file on a mount that all executors share, split by records."""
+    """``spark.read.format("laser").option("area", n).load(path)``: a file on a mount that all executors share, split by records.
+
+    Point ids are unique over files whose ``area`` differs.
+    """
 
     @classmethod
     def name(cls) -> str:
         return "laser"
 
     def schema(self) -> str:
-        return "pid long, x long, y long, z long, cls int"
+        return _LASER
 
     def reader(self, schema) -> _LaserReader:
-        return _LaserReader(self.options["path"].removeprefix("file:"), int(self.options.get("records", 1_000_000)))
+        return _LaserReader(self.options["path"].removeprefix("file:"), int(self.options.get("records", 1_000_000)), int(self.options.get("area", 0)))
 
 
 def read_laser_store(spark: SparkSession, path: str) -> DataFrame:
-    """The same files from any store that Spark reads, a file per task."""
+    """The same files from any store that Spark reads, a file per task. Files are numbered by path; a file is an area, and its number is part of the point ids."""
 
     def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for raw in batch.column(0):
+            for file, raw in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
                 raw = raw.as_py()
                 offset, length, count, scales, offsets = laser_header(raw)
-                rows = np.frombuffer(raw, np.uint8, count * length, offset).reshape(-1, length)[:, : _RECORD.itemsize].copy().view(_RECORD).ravel()
-                x, y, z = _to_mm(rows, scales, offsets)
-                yield pa.record_batch([pa.array(np.arange(count, dtype=np.int64)), pa.array(x), pa.array(y), pa.array(z), pa.array(rows["cls"].astype(np.int32))], ["pid", "x", "y", "z", "cls"])
+                yield _laser_batch(raw[offset : offset + count * length], 0, file, length, scales, offsets)
 
-    return spark.read.format("binaryFile").load(path).select("content").mapInArrow(parse, "pid long, x long, y long, z long, cls int")
+    files = spark.read.format("binaryFile").load(path)
+    numbered = files.select(F.col("path").alias("at"), (F.row_number().over(W.orderBy("path")) - 1).alias("file"))  # a row a file
+    return files.select("path", "content").join(F.broadcast(numbered), F.col("path") == F.col("at")).select("file", "content").mapInArrow(parse, _LASER)
 
 
 def write_cloud(pts: DataFrame, path: str, tile: int = 100_000) -> None:
