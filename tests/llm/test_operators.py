@@ -345,7 +345,8 @@ def test_blocks():
     got = [t for p, t in html_extraction.blocks(PAGE) if p == html_extraction.ARTICLE]
     assert got == ["Title & more", "One two three é x", "Second link.", "i1", "i2"]
     assert html_extraction.blocks(None) == [] and html_extraction.blocks("<p") == [(2, "<p")]
-    assert html_extraction.blocks("a < b <p hidden>no</p><p>yes") == [(2, "a < b"), (2, "yes")]
+    assert html_extraction.blocks("a < b <p hidden>no</p><p>yes") == [(2, "a < b"), (3, "no"), (2, "yes")]
+    assert [t for p, t in html_extraction.blocks(PAGE) if p == html_extraction.MARKED_OFF] == ["Site", "Home", "We use cookies", "by me", "Ask", "Side", "First!", "© x"]
     assert html_extraction.blocks("<script>only") == []
 
 
@@ -373,18 +374,67 @@ def test_suffix_array_grams():
     assert len(at) == sum(max(0, len(s) - 3) for s in streams)
 
 
+def _extract_plain(rows, size=8, least=3):
+    """Runs counted one by one; what is covered leaves word by word."""
+    pages, where, out_of = [], defaultdict(set), defaultdict(set)
+    for k, (page_id, url, page) in enumerate(rows):
+        m = re.match(html_extraction.HOST, url or "")
+        open_, texts, rest = html_extraction._main(page)
+        host = m[1].lower() if m else ""
+        pages.append((page_id, url, host, open_, texts))
+        for part, outside in ((texts, False), (rest, True)):
+            words = " ".join(part).split()
+            for i in range(len(words) - size + 1):
+                where[host, tuple(words[i : i + size])].add(k)
+                if outside:
+                    out_of[host, tuple(words[i : i + size])].add(k)
+    made = []
+    for page_id, url, host, open_, texts in pages:
+        words = [(b, w) for b, t in enumerate(texts) for w in t.split()]
+        every, own = set(), set()
+        for i in range(len(words) - size + 1):
+            run = host, tuple(w for _, w in words[i : i + size])
+            if len((where if open_ else out_of)[run]) >= least:
+                every |= set(range(i, i + size))
+                if words[i][0] == words[i + size - 1][0]:
+                    own |= set(range(i, i + size))
+        kept = []
+        for b, t in enumerate(texts):
+            at = [i for i, (c, _) in enumerate(words) if c == b]
+            left = "" if every >= set(at) else " ".join(words[i][1] for i in at if i not in own)
+            if left:
+                kept.append(left if own & set(at) else t)
+        made.append((page_id, url, "\n\n".join(kept)))
+    return Counter(made)
+
+
 def test_repeats_of_a_host_leave(spark):
     bar = "Home News Sport Weather Travel Shop About Contact"
+    share = "please share this page with all your good friends and family today"
+    same = "one paragraph that several articles of this host have word for word in common"
     rows = [(i, f"http://h.x/{i}", f"<div>{bar}</div><div>story {i} of {i * 7} things and more</div>") for i in range(30)]
     rows += [(100, "http://other.y/", f"<div>{bar}</div>"), (101, None, None), (102, "odd", ""), (103, "http://h.x/z", None)]
+    rows += [(200 + i, f"https://H.x/a{i}", f"<nav><p>{share}</p></nav><article><p>{same}</p><p>news {i} first {share} news {i} last</p></article>") for i in range(5)]
+    rows += [(300 + i, "http://two.z/", f"<div>{bar} on exactly two pages</div><div>own {i}</div>") for i in range(2)]
+    rows += [(100, "http://other.y/", f"<div>{bar}</div>")]
     df = spark.createDataFrame(rows, "page_id long, url string, html string")
-    a = {r.page_id: r.text for r in html_extraction.extract_main_text(df).collect()}
-    b = {r.page_id: r.text for r in html_extraction.extract_main_text(df, group_pages=4).collect()}
-    assert a == b and len(a) == len(rows)
+    want = _extract_plain(rows)
+    for group_bytes in (html_extraction.GROUP_BYTES, 600):
+        got = html_extraction.extract_main_text(df, group_bytes=group_bytes).collect()
+        assert Counter((r.page_id, r.url, r.text) for r in got) == want and all(r.n_chars == len(r.text) for r in got)
+    a = {r.page_id: r.text for r in got}
     assert a[5] == "story 5 of 35 things and more" and a[100] == bar and a[101] == a[102] == a[103] == ""
+    assert a[201] == same + "\n\nnews 1 first news 1 last" and a[300] == bar + " on exactly two pages\n\nown 0"
     assert html_extraction.extract_main_text(df.where("false")).count() == 0
 
 
+def test_all_pages_go_through_the_suffix_arrays(spark, sf):
+    pages = spark.read.parquet(f"{sf}/pages.parquet").withColumn("url", F.lit("http://one.host/"))
+    rows = [(r.page_id, r.url, r.html) for r in pages.collect()]
+    got = Counter((r.page_id, r.url, r.text) for r in html_extraction.extract_main_text(pages, size=2, min_pages=2, group_bytes=20_000).collect())
+    assert got == _extract_plain(rows, 2, 2) and got != _extract_plain(rows)
+
+
 # 10 ------------------------------------------------------------------------------------------------------------
 def _components_plain(prints):
     ids = sorted(prints, key=lambda i: i)

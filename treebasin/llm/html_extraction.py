@@ -1,4 +1,4 @@
-"""Main text of web pages: block structure, and for pages that declare no article a suffix array per host."""
+"""Main text of web pages: block structure, and a suffix array over the token streams of each host's pages."""
 
 from __future__ import annotations
 
@@ -11,6 +11,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from treebasin.llm.common import key_filter
 from treebasin.llm.substring_dedup import _BASES, _hashes, _Roller, _Words
 from treebasin.session import materialise
 
@@ -34,7 +35,9 @@ _TAG = re.compile(r"<!--.*?(?:-->|\Z)|<!\[CDATA\[.*?(?:\]\]>|\Z)|<[!?][^>]*+>|<(
 _ATTR = re.compile(r"([a-zA-Z_:][\w:.-]*+)(?:\s*+=\s*+(?:\"([^\"]*+)\"|'([^']*+)'|([^\s\"'>]++)))?")
 _HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 #: Places of a block, the better first.
-ARTICLE, MAIN, OPEN = 0, 1, 2
+ARTICLE, MAIN, OPEN, MARKED_OFF = 0, 1, 2, 3
+#: Page bytes that one suffix array takes, about, and bits of the filter of repeated runs.
+GROUP_BYTES, FILTER_BITS = 8 << 20, 1 << 24
 
 
 def _says(attrs: str) -> tuple[bool, bool, bool]:
@@ -50,27 +53,29 @@ def _says(attrs: str) -> tuple[bool, bool, bool]:
 
 
 def blocks(page: str | None) -> list[tuple[int, str]]:
-    """(place, text) of every block that is not marked as boilerplate, in page order."""
+    """(place, text) of every block in page order; what is marked as boilerplate has a place of its own."""
     page = page or ""
     out: list[tuple[int, str]] = []
     stack: list[tuple[str, int, int]] = []  # tag, 0 kept / 1 header / 2 dropped, place
     held: list[str] = []
+    off: list[str] = []
     heading = 0
 
     def flush() -> None:
-        if held:
-            text = " ".join(html.unescape("".join(held)).split())
-            held.clear()
-            if text:
-                out.append((stack[-1][2] if stack else OPEN, text))
+        for pieces, place in ((held, stack[-1][2] if stack else OPEN), (off, MARKED_OFF)):
+            if pieces:
+                text = " ".join(html.unescape("".join(pieces)).split())
+                pieces.clear()
+                if text:
+                    out.append((place, text))
 
     at, end = 0, len(page)
     while at < end:
         m = _TAG.search(page, at)
         state = stack[-1][1] if stack else 0
         piece = page[at : m.start() if m else end]
-        if piece and (state == 0 or state == 1 and heading):
-            held.append(piece)
+        if piece:
+            (held if state == 0 or state == 1 and heading else off).append(piece)
         if not m:
             break
         at = m.end()
@@ -88,8 +93,9 @@ def blocks(page: str | None) -> list[tuple[int, str]]:
                     break
             continue
         if tag == "br":
-            if held:
-                held.append(" ")
+            for pieces in (held, off):
+                if pieces:
+                    pieces.append(" ")
             continue
         if tag in BLOCK:
             flush()
@@ -135,11 +141,11 @@ def repeated_grams(streams: list[np.ndarray], size: int) -> tuple[np.ndarray, np
     rank[ends] = rank.max() + 1 + np.arange(len(ends))
     n, k = len(rank), 1
     while k < size:
-        second = np.full(n, -1, np.int64)
-        second[: n - k] = rank[k:]
-        order = np.lexsort((second, rank))
-        a, b = rank[order], second[order]
-        step = np.concatenate(([0], (a[1:] != a[:-1]) | (b[1:] != b[:-1]))).cumsum()
+        second = np.zeros(n, np.int64)
+        second[: n - k] = rank[k:] + 1
+        both = rank * (n + 2) + second
+        order = np.argsort(both)
+        step = np.concatenate(([0], both[order][1:] != both[order][:-1])).cumsum()
         rank = np.empty(n, np.int64)
         rank[order] = step
         k *= 2
@@ -147,87 +153,183 @@ def repeated_grams(streams: list[np.ndarray], size: int) -> tuple[np.ndarray, np
     return at, rank[at], owner[at]
 
 
-_OPEN_PAGE = "key long, host string, texts array<string>"
+#: Fixed pattern: the host of an address.
+HOST = r"^(?:[a-zA-Z][A-Za-z0-9_+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]*)"
 
 
-def _host(url: str | None) -> str:
-    m = re.match(r"(?:[a-zA-Z][\w+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]*)", url or "")
-    return m[1].lower() if m else ""
+def _main(page: str | None) -> tuple[bool, list[str], list[str]]:
+    """Whether a page declares no main part, the blocks of its best place, and all its other blocks."""
+    found = blocks(page)
+    best = min((p for p, _ in found), default=OPEN)
+    best = min(best, OPEN)
+    return best == OPEN, [t for p, t in found if p == best], [t for p, t in found if p != best]
 
 
-def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", size: int = 8, min_pages: int = 3, group_pages: int = 4096) -> DataFrame:
+def _own(grams: np.ndarray, host: np.ndarray | int) -> np.ndarray:
+    """Runs told apart by host."""
+    w = grams ^ (np.asarray(host).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+    w ^= w >> np.uint64(31)
+    w *= np.uint64(0xBF58476D1CE4E5B9)
+    return w ^ w >> np.uint64(29)
+
+
+def _runs(texts: list[str], size: int, seen: _Words, roll: _Roller) -> np.ndarray:
+    return roll(_hashes(" ".join(texts).encode(), seen), size)
+
+
+def host_runs(got: pa.Table, size: int, parts: int, least: int) -> pa.Table:
+    """Repeated runs of a group of pages (host, split, texts, rest), packed by partition: run, pages that have it, pages that have it outside their main part.
+
+    One suffix array over the concatenated streams of all pages, main part and rest apart. Hosts that are in this group alone give only
+    runs on ``least`` pages or more; of hosts that are split over groups, all runs go on to be summed.
+    """
+    order = np.argsort(got["host"].to_numpy(), kind="stable")
+    host, split = got["host"].to_numpy()[order], got["split"].to_numpy(zero_copy_only=False)[order]
+    texts, rest = (got[c].take(pa.array(order)).to_pylist() for c in ("texts", "rest"))
+    seen, roll = _Words(), _Roller(_BASES[0])
+    streams = [_hashes(" ".join(t).encode(), seen) for pair in zip(texts, rest, strict=True) for t in pair]
+    at, cls, owner = repeated_grams(streams, size)
+    none = pa.table({"p": pa.array([], pa.int32()), **{c: pa.array([], pa.binary()) for c in ("grams", "n", "out")}})
+    if not len(at):
+        return none
+    page, outside = owner // 2, owner % 2
+    _, first = np.unique(host, return_index=True)
+    host_no = np.searchsorted(first, np.arange(len(host)), "right") - 1
+    joined = np.concatenate([np.append(s, np.uint64(0)) for s in streams])
+    kind, at_first = np.unique(cls * len(first) + host_no[page], return_index=True)  # a run of a host
+    of = np.searchsorted(kind, cls * len(first) + host_no[page])
+    count = lambda pick: np.bincount(np.unique(of[pick] * len(host) + page[pick]) // len(host), minlength=len(kind))
+    n, out = count(slice(None)), count(outside == 1)
+    head = page[at_first]
+    keep = np.flatnonzero((n >= least) | split[head])
+    if not len(keep):
+        return none
+    grams = _own(roll(joined, size)[at[at_first[keep]]], host[head[keep]])
+    n, out = n[keep].astype(np.int32), out[keep].astype(np.int32)
+    p = ((grams >> np.uint64(20)) % np.uint64(parts)).astype(np.int64)
+    by = np.argsort(p, kind="stable")
+    cuts = np.searchsorted(p[by], np.arange(parts + 1))
+    rows = [(k, *(c[by[a:b]].tobytes() for c in (grams, n, out))) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if a < b]
+    kinds = [pa.int32(), pa.binary(), pa.binary(), pa.binary()]
+    return pa.table([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["p", "grams", "n", "out"])
+
+
+def summed_runs(got: pa.Table, least: int) -> pa.Table:
+    """(gram, anywhere, outside): runs that enough pages of a host have, anywhere or outside their main parts."""
+    grams, n, out = (np.concatenate([np.frombuffer(b, t) for b in got[c].to_pylist()]) for c, t in (("grams", np.uint64), ("n", np.int32), ("out", np.int32)))
+    order = np.argsort(grams, kind="stable")
+    at = np.flatnonzero(np.concatenate(([True], grams[order][1:] != grams[order][:-1])))
+    n, out = np.add.reduceat(n[order], at), np.add.reduceat(out[order], at)
+    keep = n >= least
+    return pa.table({"gram": pa.array(grams[order][at][keep].view(np.int64)), "anywhere": pa.array(n[keep] >= least), "outside": pa.array(out[keep] >= least)})
+
+
+def uncovered(texts: list[str], runs: np.ndarray, known: np.ndarray, size: int) -> list[str]:
+    """Blocks without what the known runs cover: whole blocks, also together with their neighbours, and runs within a block."""
+    words = [t.split() for t in texts]
+    n = [len(w) for w in words]
+    hit = np.flatnonzero(np.isin(runs, known))
+    block = np.repeat(np.arange(len(n)), n)
+    inside = hit[block[hit] == block[hit + size - 1]]
+
+    def covered(starts: np.ndarray) -> np.ndarray:
+        gone = np.zeros(len(block) + 1, np.int64)
+        np.add.at(gone, starts, 1)
+        np.add.at(gone, starts + size, -1)
+        return np.cumsum(gone)[:-1] > 0
+
+    whole, own = covered(hit), covered(inside)
+    kept, a = [], 0
+    for w, k in zip(words, n, strict=True):
+        left = "" if whole[a : a + k].all() else " ".join(x for x, c in zip(w, own[a : a + k], strict=True) if not c)
+        a += k
+        if left:
+            kept.append(left)
+    return kept
+
+
+def repeated_runs(pages: DataFrame, size: int = 8, min_pages: int = 3, group_bytes: int = GROUP_BYTES) -> DataFrame:
+    """(gram, anywhere, outside) over all pages (id, host, html): what the suffix arrays of the hosts find repeated."""
+    bytes_ = F.coalesce(F.octet_length("html"), F.lit(0)).cast("long")
+    hosts = pages.groupBy("host").agg(F.sum(bytes_).alias("bytes"))
+    total = int(hosts.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0])
+    groups = max(1, -(-total // group_bytes))
+    large = hosts.where(F.col("bytes") > group_bytes).select("host", F.ceil(F.col("bytes") / group_bytes).alias("shares"))  # at most ``groups`` rows
+    dealt = pages.join(F.broadcast(large), "host", "left").withColumn("split", F.col("shares").isNotNull())
+    share = F.pmod(F.xxhash64("id", "html"), F.coalesce("shares", F.lit(1)))
+    dealt = dealt.select("host", "html", "split", F.pmod(F.xxhash64("host", F.when(F.col("split"), share)), F.lit(2 * groups)).alias("bucket"))
+
+    def streams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            made = [_main(page)[1:] for page in batch.column(1).to_pylist()]
+            lists = [pa.array([m[k] for m in made], pa.list_(pa.string())) for k in (0, 1)]
+            yield pa.record_batch([batch.column(0), *lists, batch.column(2), batch.column(3)], ["host", "texts", "rest", "split", "bucket"])
+
+    parted = dealt.mapInArrow(streams, "host long, texts array<string>, rest array<string>, split boolean, bucket long")
+    packed = parted.groupBy("bucket").applyInArrow(lambda got: host_runs(got, size, groups, min_pages), "p int, grams binary, n binary, out binary")
+    return packed.groupBy("p").applyInArrow(lambda got: summed_runs(got, min_pages), "gram long, anywhere boolean, outside boolean")
+
+
+def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html", size: int = 8, min_pages: int = 3, group_bytes: int = GROUP_BYTES) -> DataFrame:
     """One row per page: id, url, text (blocks joined by two line feeds; empty if none), n_chars.
 
     Blocks that structure marks as menus, headers, footers, sidebars, notices, adverts, forms, comments, scripts or
-    styles go. A page that declares an article keeps its article's blocks, one that declares a main part keeps that,
-    repeated elsewhere or not. All other pages go through the host suffix array: their token streams are concatenated
-    per host, substrings of ``size`` tokens or more on ``min_pages`` distinct pages are found, and what they cover leaves: blocks
-    that they cover whole, also together with their neighbours, and runs within a block. A large host is dealt into groups of about ``group_pages`` pages; each
-    group's suffix array gives classes with their page counts, these are summed over the host's groups, and what is
-    repeated there goes back to every group: the result does not depend on the dealing.
+    styles go. A page that declares an article keeps its article's blocks, one that declares a main part keeps that.
+    All pages go through the suffix arrays of their host: their token streams are concatenated and runs of ``size`` tokens on
+    ``min_pages`` distinct pages are found. Of a page without a declared part, all that such runs cover leaves; of a declared
+    part, what is covered by runs that ``min_pages`` pages have outside their declared parts, as paragraphs may
+    repeat between articles but page furniture lies outside them as well. Covered blocks go whole, also together with their neighbours, and runs go from within a block.
+
+    Pages lie in groups of about ``group_bytes``; a host with more is split, and what its groups find is summed, so the result does not
+    depend on the dealing. Repeated runs reach the pages as a filter of fixed size; only pages that it stops are joined with the runs.
 
     Null html is an empty page; null or odd urls share the host "". Repeated rows are pages of their own.
     """
+    url = F.col(url_col).cast("string")
+    host = F.xxhash64(F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), HOST, 1)))
+    raw = pages.select(F.col(id_col).cast("long").alias("id"), url.alias("url"), F.col(html_col).cast("string").alias("html"), host.alias("host"))
+    repeated = materialise(repeated_runs(raw, size, min_pages, group_bytes), "runs")
+    maps = key_filter(repeated, F.col("gram"), FILTER_BITS).collect()  # at most FILTER_BITS bits
+    bits = np.zeros(FILTER_BITS // 8, np.uint8)
+    for row in maps:
+        bits[row["_row"] * 4096 : row["_row"] * 4096 + len(row["_map"])] = np.frombuffer(row["_map"], np.uint8)
+    shared = raw.sparkSession.sparkContext.broadcast(bits)
 
-    def parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        known = shared.value
+        seen, roll = _Words(), _Roller(_BASES[0])
         for batch in batches:
             made = []
-            for page_id, url, page in zip(*(batch.column(k).to_pylist() for k in range(3)), strict=True):
-                found = blocks(page)
-                best = min((p for p, _ in found), default=OPEN)
-                made.append((page_id, url, _host(url), best == OPEN and bool(found), [t for p, t in found if p == best]))
-            kinds = [pa.int64(), pa.string(), pa.string(), pa.bool_(), pa.list_(pa.string())]
+            for page_id, address, page, at in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                open_, texts, _ = _main(page)
+                spot = _own(_runs(texts, size, seen, roll), at) % np.uint64(FILTER_BITS)
+                hit = bool((known[spot >> np.uint64(3)] >> (spot & np.uint64(7)).astype(np.uint8) & 1).any())
+                made.append((page_id, address, at, open_, hit, texts))
+            kinds = [pa.int64(), pa.string(), pa.int64(), pa.bool_(), pa.bool_(), pa.list_(pa.string())]
             if made:
-                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), kinds, strict=True)], ["id", "url", "host", "open", "texts"])
+                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), kinds, strict=True)], ["id", "url", "host", "open", "hit", "texts"])
 
-    raw = pages.select(F.col(id_col).cast("long").alias("id"), F.col(url_col).cast("string").alias("url"), F.col(html_col).cast("string").alias("html"))
-    rows = materialise(raw.mapInArrow(parse, "id long, url string, host string, open boolean, texts array<string>"), "pages")
-    open_ = rows.where("open").withColumn("key", F.xxhash64("id", "url", "texts"))
-    hosts = open_.groupBy("host").agg(F.ceil(F.count(F.lit(1)) / group_pages).alias("groups"))
-    dealt = open_.join(hosts, "host").select("id", "url", "host", "key", "texts", F.pmod("key", "groups").alias("part"))
-
-    def classes(key: tuple, got: pa.Table) -> pa.Table:
+    def runs_of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen, roll = _Words(), _Roller(_BASES[0])
-        streams = [_hashes(" ".join(t).encode(), seen) for t in got["texts"].to_pylist()]
-        at, cls, owner = repeated_grams(streams, size)
-        pairs = np.unique(np.stack((cls, owner)), axis=1)
-        u, n = np.unique(pairs[0], return_counts=True)
-        _, first = np.unique(cls, return_index=True)
-        grams = roll(np.concatenate([np.append(s, np.uint64(0)) for s in streams]), size)[at[first]] if len(at) else np.empty(0, np.uint64)
-        return pa.table({"host": pa.array([key[0].as_py()] * len(u), pa.string()), "gram": pa.array(grams.view(np.int64)), "n": pa.array(n.astype(np.int64))})
-
-    repeated = dealt.groupBy("host", "part").applyInArrow(classes, "host string, gram long, n long").groupBy("host", "gram").agg(F.sum("n").alias("n")).where(F.col("n") >= min_pages)
-    spread = repeated.join(dealt.select("host", "part").distinct(), "host").select(F.col("host").alias("to_host"), F.col("part").alias("to_part"), "gram")
-
-    def uncovered(key: tuple, got: pa.Table, grams: pa.Table) -> pa.Table:
+        for batch in batches:
+            for key, at, open_, texts in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+                grams = np.unique(_own(_runs(texts, size, seen, roll), at)).view(np.int64)
+                yield pa.record_batch([pa.array(np.full(len(grams), key, np.int64)), pa.array([open_] * len(grams), pa.bool_()), pa.array(grams)], ["key", "open", "gram"])
+
+    def strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen, roll = _Words(), _Roller(_BASES[0])
-        known = grams["gram"].to_numpy().view(np.uint64)
-        ids, urls, texts = [], [], []
-        for page_id, url, found in zip(got["id"].to_pylist(), got["url"].to_pylist(), got["texts"].to_pylist(), strict=True):
-            words = [t.split() for t in found]
-            n = [len(w) for w in words]
-            hit = np.flatnonzero(np.isin(roll(_hashes(" ".join(found).encode(), seen), size), known))
-            block = np.repeat(np.arange(len(n)), n)
-            inside = hit[block[hit] == block[hit + size - 1]]
-
-            def covered(starts: np.ndarray, total: int = len(block)) -> np.ndarray:
-                gone = np.zeros(total + 1, np.int64)
-                np.add.at(gone, starts, 1)
-                np.add.at(gone, starts + size, -1)
-                return np.cumsum(gone)[:-1] > 0
-
-            whole, own = covered(hit), covered(inside)
-            kept, a = [], 0
-            for w, k in zip(words, n, strict=True):
-                left = "" if whole[a : a + k].all() else " ".join(x for x, c in zip(w, own[a : a + k], strict=True) if not c)
-                a += k
-                if left:
-                    kept.append(left)
-            ids.append(page_id)
-            urls.append(url)
-            texts.append("\n\n".join(kept))
-        return pa.table({"id": pa.array(ids, pa.int64()), "url": pa.array(urls, pa.string()), "text": pa.array(texts, pa.string())})
-
-    rest = dealt.groupBy("host", "part").cogroup(spread.groupBy("to_host", "to_part")).applyInArrow(uncovered, "id long, url string, text string")
-    done = rows.where("not open").select("id", "url", F.array_join("texts", "\n\n").alias("text")).unionByName(rest)
+        for batch in batches:
+            made = []
+            for page_id, address, at, texts, grams in zip(*(batch.column(k).to_pylist() for k in range(5)), strict=True):
+                known = np.array(grams or [], np.int64).view(np.uint64)
+                made.append((page_id, address, "\n\n".join(uncovered(texts, _own(_runs(texts, size, seen, roll), at), known, size) if len(known) else texts)))
+            if made:
+                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), [pa.int64(), pa.string(), pa.string()], strict=True)], ["id", "url", "text"])
+
+    found = raw.mapInArrow(extract, "id long, url string, host long, open boolean, hit boolean, texts array<string>")
+    held = materialise(found.where("hit").withColumn("key", F.xxhash64("id", "host", "open", "texts")), "held-pages")
+    grams = held.select("key", "host", "open", "texts").mapInArrow(runs_of, "key long, open boolean, gram long")
+    known = grams.join(repeated, "gram").where("if(open, anywhere, outside)").groupBy("key").agg(F.collect_set("gram").alias("grams"))
+    stripped = held.join(known, "key", "left").select("id", "url", "host", "texts", "grams").mapInArrow(strip, "id long, url string, text string")
+    done = found.where("not hit").select("id", "url", F.array_join("texts", "\n\n").alias("text")).unionByName(stripped)
     return done.select(F.col("id").alias(id_col), F.col("url").alias(url_col), "text", F.char_length("text").cast("long").alias("n_chars"))

@@ -6,7 +6,6 @@ every rolling window moves about six bytes per word. All hash work is numpy on A
 
 from __future__ import annotations
 
-import gc
 import hashlib
 from collections.abc import Iterator
 
@@ -295,14 +294,6 @@ def _cut(window: int):
     return run
 
 
-def _released() -> None:
-    """Lets Spark's cleaner drop shuffle files of plans that are done with."""
-    from pyspark import SparkContext
-
-    gc.collect()
-    SparkContext._active_spark_context._jvm.System.gc()
-
-
 def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW) -> DataFrame:
     """One row per input row: id, n_words, n_removed, kept (the words left, joined by one space, as UTF-8 bytes).
 
@@ -330,7 +321,6 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     asked = named.select("key", "body").mapInArrow(_probe_blocks(parts, block), _WIRE)
     shared = asked.groupBy("p").applyInArrow(_shared_blocks, _WIRE).groupBy("chunk").applyInArrow(_blocks_to_docs, "key long, found binary")
     shared = materialise(shared.groupBy("key").agg(F.first("found").alias("found")), "blocks")
-    _released()
 
     def with_found(found: DataFrame) -> tuple[DataFrame, DataFrame]:
         """Rows that have an entry, joined to it; rows that surely have none. The filter's false hits fall into the first with a null."""
@@ -341,7 +331,6 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
     asked = hits.where("found is not null").select("key", "id", "body", "found").mapInArrow(_probe_windows(parts, window, block), _WIRE)
     later = asked.groupBy("p").applyInArrow(_later_windows, _WIRE).groupBy("chunk").applyInArrow(_windows_to_docs, "key long, found binary")
     later = materialise(later.groupBy("key").agg(F.first("found").alias("found")), "windows")
-    _released()
 
     hits, rest = with_found(later)
     every = hits.select("id", "body", "found").unionByName(rest.select("id", "body", F.lit(None).cast("binary").alias("found")))
