@@ -37,16 +37,18 @@ def test_banded_distance_equals_plain():
             assert line_dedup.within_edits(a, b, k) == (line_dedup.edit_distance(a, b) <= k)
 
 
-def _lines_plain(rows, edits, least):
+def _lines_plain(rows, bands):
     found = [(d, i, x) for d, t in rows for i, x in enumerate((t or "").split("\n")) if x]
     uniq = sorted({x for _, _, x in found})
     links = defaultdict(set)
-    long_ = sorted((x for x in uniq if len(x) >= least), key=len)
+    long_ = sorted(uniq, key=len)
     for i, a in enumerate(long_):
-        for b in long_[i + 1 :]:
+        edits = max((e for start, e in bands if len(a) >= start), default=0)
+        counts = Counter(a)
+        for b in long_[i + 1 :] if edits else ():
             if len(b) - len(a) > edits:
                 break
-            if line_dedup.within_edits(a, b, edits):
+            if (Counter(b) - counts).total() <= edits and line_dedup.edit_distance(a, b) <= edits:
                 links[a].add(b)
                 links[b].add(a)
     cls = {}
@@ -66,11 +68,26 @@ def _lines_plain(rows, edits, least):
 
 
 def test_lines(spark, docs, odd, none):
-    near = ["a line of some length number %d, with words" % i for i in range(30)] + ["a totally different line that has no partner"]
-    extra = spark.createDataFrame([(900 + i, x + "\n" + x.replace("words", "wordz")) for i, x in enumerate(near)], "doc_id long, text string")
-    for df in (docs.select("doc_id", "text").unionByName(extra), odd):
+    r = random.Random(12)
+    letters = "abcdefgh "
+    rows = []
+    for i, n in enumerate([5, 6, 7, 14, 15, 16, 17, 40, 198, 199, 200, 201, 202, 203, 300] * 2):
+        base = "".join(r.choices(letters, k=n))
+        near = []
+        for edits in (1, 2, 3, 4):
+            x = list(base)
+            for _ in range(edits):
+                k = r.randrange(len(x))
+                x[k : k + r.randrange(2)] = r.choice(["", "z", "q"])
+            near.append("".join(x))
+        rows.append((900 + i, "\n".join([base, *near])))
+    extra = spark.createDataFrame(rows, "doc_id long, text string")
+    short = docs.where("length(text) < 1500").select("doc_id", "text")
+    for df in (short.unionByName(extra), odd.where("doc_id is null or doc_id not in (6, 7)")):
         got = Counter(tuple(r) for r in line_dedup.line_dedup(df).collect())
-        assert got == _lines_plain(texts(df), line_dedup.EDITS, line_dedup.MIN_CHARS)
+        assert got == _lines_plain(texts(df), line_dedup.BANDS)
+    whole = line_dedup.line_dedup(odd)
+    assert whole.count() == sum(bool(x) for _, t in texts(odd) for x in (t or "").split("\n"))
     assert line_dedup.line_dedup(none).count() == 0
 
 
@@ -241,9 +258,9 @@ def test_mix(docs, odd, none):
 
 
 # 6 -------------------------------------------------------------------------------------------------------------
-def _greedy(word, tokens):
+def _greedy(word, tokens, longest=None):
     n = at = 0
-    longest = max(map(len, tokens))
+    longest = longest or max(map(len, tokens))
     while at < len(word):
         at += next((k for k in range(min(longest, len(word) - at), 0, -1) if word[at : at + k] in tokens), 1)
         n += 1
@@ -264,10 +281,11 @@ def test_automaton_equals_greedy_matching():
 
 def test_token_counts(docs, odd, none):
     tokens = token_counts.read_vocabulary()
-    known = set(tokens)
+    known, longest = set(tokens), max(map(len, tokens))
     for df in (docs, odd):
-        want = Counter((d, len(w := (t or "").encode().split()), sum(_greedy(b" " + x, known) for x in w)) for d, t in texts(df) if t is None or len(t) < 30_000)
-        got = Counter(map(tuple, token_counts.token_counts(df.where("text is null or length(text) < 30000"), tokens).collect()))
+        count = lambda x: _greedy(b" " + x, known, longest)
+        want = Counter((d, len(w := (t or "").encode().split()), sum(map(count, w))) for d, t in texts(df))
+        got = Counter(map(tuple, token_counts.token_counts(df, tokens).collect()))
         assert got == want
     assert token_counts.token_counts(none, tokens).count() == 0
 
@@ -408,7 +426,9 @@ def _extract_plain(rows, size=8, least=3):
     return Counter(made)
 
 
-def test_repeats_of_a_host_leave(spark):
+@pytest.mark.parametrize("exact", [1 << 20, 0])
+def test_repeats_of_a_host_leave(spark, monkeypatch, exact):
+    monkeypatch.setattr(html_extraction, "EXACT_RUNS", exact)
     bar = "Home News Sport Weather Travel Shop About Contact"
     share = "please share this page with all your good friends and family today"
     same = "one paragraph that several articles of this host have word for word in common"
@@ -428,7 +448,9 @@ def test_repeats_of_a_host_leave(spark):
     assert html_extraction.extract_main_text(df.where("false")).count() == 0
 
 
-def test_all_pages_go_through_the_suffix_arrays(spark, sf):
+@pytest.mark.parametrize("exact", [1 << 20, 0])
+def test_all_pages_go_through_the_suffix_arrays(spark, sf, monkeypatch, exact):
+    monkeypatch.setattr(html_extraction, "EXACT_RUNS", exact)
     pages = spark.read.parquet(f"{sf}/pages.parquet").withColumn("url", F.lit("http://one.host/"))
     rows = [(r.page_id, r.url, r.html) for r in pages.collect()]
     got = Counter((r.page_id, r.url, r.text) for r in html_extraction.extract_main_text(pages, size=2, min_pages=2, group_bytes=20_000).collect())
@@ -460,12 +482,9 @@ def test_fingerprints(docs, odd, none):
         want = []
         for d, t in texts(df):
             w = WORD.findall(re.sub("[A-Z]", lambda m: m[0].lower(), t or ""))
-            if len(w) > 5000:
-                continue
             hs = [xxh64_intdigest(s.encode(), 42) for s in ([" ".join(w[i : i + 3]) for i in range(len(w) - 2)] or [" ".join(w)])] if w else []
             want.append((d, sum(1 << b for b in range(64) if sum(h >> b & 1 for h in hs) * 2 > len(hs))))
-        small = df.where("text is null or size(split(text, ' ')) <= 5000")
-        got = simhash_trie.simhash_components(small).collect()
+        got = simhash_trie.simhash_components(df).collect()
         assert Counter((r.doc_id, int(r.fingerprint, 16)) for r in got) == Counter(want)
         if df is docs:
             comps = _components_plain(dict(want))

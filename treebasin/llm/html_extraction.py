@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import html
 import re
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -12,7 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from treebasin.llm.common import key_filter
-from treebasin.llm.substring_dedup import _BASES, _hashes, _Roller, _Words
+from treebasin.llm.substring_dedup import _BASES, _hashes, _planes, _Roller, _unplanes, _Words
 from treebasin.session import materialise
 
 # Element names and name parts that mark what is not main text.
@@ -36,8 +36,8 @@ _ATTR = re.compile(r"([a-zA-Z_:][\w:.-]*+)(?:\s*+=\s*+(?:\"([^\"]*+)\"|'([^']*+)
 _HIDDEN = re.compile(r"display\s*:\s*none|visibility\s*:\s*hidden", re.I)
 #: Places of a block, the better first.
 ARTICLE, MAIN, OPEN, MARKED_OFF = 0, 1, 2, 3
-#: Page bytes that one suffix array takes, about, and bits of the filter of repeated runs.
-GROUP_BYTES, FILTER_BITS = 8 << 20, 1 << 24
+#: Page bytes that one suffix array takes, about; bits of the filter of repeated runs, and runs up to which a counted table goes to every task instead.
+GROUP_BYTES, FILTER_BITS, EXACT_RUNS = 8 << 20, 1 << 24, 1 << 20
 
 
 def _says(attrs: str) -> tuple[bool, bool, bool]:
@@ -136,18 +136,20 @@ def repeated_grams(streams: list[np.ndarray], size: int) -> tuple[np.ndarray, np
     joined = np.concatenate([np.append(s, np.uint64(0)) for s in streams])
     owner = np.repeat(np.arange(len(streams)), lengths + 1)
     ends = np.cumsum(lengths + 1) - 1
-    _, rank = np.unique(joined, return_inverse=True)
-    rank = rank.astype(np.int64)
-    rank[ends] = rank.max() + 1 + np.arange(len(ends))
-    n, k = len(rank), 1
+
+    def ranked(keys: np.ndarray) -> np.ndarray:
+        order = np.argsort(keys)
+        out = np.empty(len(keys), np.int64)
+        got = keys[order]
+        out[order] = np.concatenate(([0], got[1:] != got[:-1])).cumsum()
+        return out
+
+    rank, n, k = ranked(joined), len(joined), 1
+    rank[ends] = n + np.arange(len(ends))
     while k < size:
         second = np.zeros(n, np.int64)
         second[: n - k] = rank[k:] + 1
-        both = rank * (n + 2) + second
-        order = np.argsort(both)
-        step = np.concatenate(([0], both[order][1:] != both[order][:-1])).cumsum()
-        rank = np.empty(n, np.int64)
-        rank[order] = step
+        rank = ranked(rank * (2 * n + 2) + second)
         k *= 2
     at = np.flatnonzero(np.arange(n) + size <= ends[owner])
     return at, rank[at], owner[at]
@@ -177,51 +179,81 @@ def _runs(texts: list[str], size: int, seen: _Words, roll: _Roller) -> np.ndarra
     return roll(_hashes(" ".join(texts).encode(), seen), size)
 
 
+_PAGES = "bucket long, blob binary, lengths binary, hosts binary, marks binary"
+_PACKED = "p int, grams binary, n binary, out binary, open binary"
+
+
+def _pack(rows: Iterator[tuple[int, int, bool, bool, list[str], list[str]]]) -> Iterator[tuple]:
+    """Rows of ``_PAGES``: the pages of one bucket with their texts in one compressed piece."""
+    by: dict[int, list] = {}
+    for bucket, host, split, open_, texts, rest in rows:
+        by.setdefault(bucket, []).append((host, split + 2 * open_, " ".join(texts).encode(), " ".join(rest).encode()))
+    for bucket, got in by.items():
+        raw = b"".join(x for _, _, t, r in got for x in (t, r))
+        lengths = np.array([len(x) for _, _, t, r in got for x in (t, r)], np.int64)
+        yield bucket, pa.compress(raw, "zstd", asbytes=True), lengths.tobytes(), np.array([g[0] for g in got], np.int64).tobytes(), bytes(g[1] for g in got)
+
+
 def host_runs(got: pa.Table, size: int, parts: int, least: int) -> pa.Table:
-    """Repeated runs of a group of pages (host, split, texts, rest), packed by partition: run, pages that have it, pages that have it outside their main part.
+    """Repeated runs of a group of pages, packed by partition: run, pages that have it, pages that have it outside their main part, whether a page without a main part has it.
 
     One suffix array over the concatenated streams of all pages, main part and rest apart. Hosts that are in this group alone give only
-    runs on ``least`` pages or more; of hosts that are split over groups, all runs go on to be summed.
+    runs on ``least`` pages or more; of hosts that are split over groups, all runs go on to be summed. Counts stop at ``least``, which keeps sums above or below it.
     """
-    order = np.argsort(got["host"].to_numpy(), kind="stable")
-    host, split = got["host"].to_numpy()[order], got["split"].to_numpy(zero_copy_only=False)[order]
-    texts, rest = (got[c].take(pa.array(order)).to_pylist() for c in ("texts", "rest"))
-    seen, roll = _Words(), _Roller(_BASES[0])
-    streams = [_hashes(" ".join(t).encode(), seen) for pair in zip(texts, rest, strict=True) for t in pair]
+    host, marks, streams, seen = [], [], [], _Words()
+    for blob, lengths, hosts, mark in zip(*(got[c].to_pylist() for c in ("blob", "lengths", "hosts", "marks")), strict=True):
+        lengths = np.frombuffer(lengths, np.int64)
+        raw, cuts = pa.decompress(blob, int(lengths.sum()), "zstd", asbytes=True), np.concatenate(([0], np.cumsum(lengths))).tolist()
+        streams += [_hashes(raw[i:j], seen) for i, j in zip(cuts[:-1], cuts[1:], strict=True)]
+        host.append(np.frombuffer(hosts, np.int64))
+        marks.append(np.frombuffer(mark, np.uint8))
+    host, marks = np.concatenate(host), np.concatenate(marks)
     at, cls, owner = repeated_grams(streams, size)
-    none = pa.table({"p": pa.array([], pa.int32()), **{c: pa.array([], pa.binary()) for c in ("grams", "n", "out")}})
+    empty = pa.table([pa.array([], pa.int32()), *[pa.array([], pa.binary())] * 4], names=["p", "grams", "n", "out", "open"])
     if not len(at):
-        return none
-    page, outside = owner // 2, owner % 2
-    _, first = np.unique(host, return_index=True)
-    host_no = np.searchsorted(first, np.arange(len(host)), "right") - 1
-    joined = np.concatenate([np.append(s, np.uint64(0)) for s in streams])
-    kind, at_first = np.unique(cls * len(first) + host_no[page], return_index=True)  # a run of a host
-    of = np.searchsorted(kind, cls * len(first) + host_no[page])
-    count = lambda pick: np.bincount(np.unique(of[pick] * len(host) + page[pick]) // len(host), minlength=len(kind))
-    n, out = count(slice(None)), count(outside == 1)
-    head = page[at_first]
-    keep = np.flatnonzero((n >= least) | split[head])
+        return empty
+    place = np.empty(len(host), np.int64)
+    by_host = np.argsort(host, kind="stable")
+    place[by_host] = np.arange(len(host))  # pages in order of host, so that a class's pages of one host lie together
+    host, marks = host[by_host], marks[by_host]
+    pages = len(host)
+    seen_at = np.sort((cls * pages + place[owner // 2]) * 2 + 1 - owner % 2)  # class, page, outside first
+    pair, first = seen_at >> 1, np.concatenate(([True], (seen_at[1:] >> 1) != (seen_at[:-1] >> 1)))
+    pair, outside = pair[first], (seen_at[first] & 1) == 0
+    kind, page = pair // pages, pair % pages
+    start = np.flatnonzero(np.concatenate(([True], (kind[1:] != kind[:-1]) | (host[page][1:] != host[page][:-1]))))
+    n, out, open_ = (np.minimum(np.add.reduceat(x.astype(np.int64), start), least).astype(np.uint8) for x in (np.ones(len(pair)), outside, marks[page] >> 1))
+    keep = np.flatnonzero((n >= least) | (marks[page[start]] & 1 == 1))
     if not len(keep):
-        return none
-    grams = _own(roll(joined, size)[at[at_first[keep]]], host[head[keep]])
-    n, out = n[keep].astype(np.int32), out[keep].astype(np.int32)
-    p = ((grams >> np.uint64(20)) % np.uint64(parts)).astype(np.int64)
-    by = np.argsort(p, kind="stable")
-    cuts = np.searchsorted(p[by], np.arange(parts + 1))
-    rows = [(k, *(c[by[a:b]].tobytes() for c in (grams, n, out))) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if a < b]
-    kinds = [pa.int32(), pa.binary(), pa.binary(), pa.binary()]
-    return pa.table([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], names=["p", "grams", "n", "out"])
+        return empty
+    spot = np.empty(int(cls.max()) + 1, np.int64)
+    spot[cls] = at
+    joined = np.concatenate([np.append(s, np.uint64(0)) for s in streams])
+    grams = _own(_Roller(_BASES[0])(joined, size)[spot[kind[start[keep]]]], host[page[start[keep]]]) >> np.uint64(8)
+    n, out, open_ = n[keep], out[keep], open_[keep]
+    by = np.argsort(grams)
+    grams, n, out, open_ = grams[by], n[by], out[by], open_[by]
+    p = (grams * np.uint64(parts) >> np.uint64(56)).astype(np.int64) if parts < 256 else (grams % np.uint64(parts)).astype(np.int64)
+    order = np.argsort(p, kind="stable")
+    cuts = np.searchsorted(p[order], np.arange(parts + 1))
+    rows = []
+    for k, (i, j) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)):
+        if i < j:
+            o = order[i:j]
+            rows.append((k, _planes(grams[o]), *(c[o].tobytes() for c in (n, out, open_))))
+    return pa.table([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int32(), *[pa.binary()] * 4], strict=True)], names=["p", "grams", "n", "out", "open"])
 
 
 def summed_runs(got: pa.Table, least: int) -> pa.Table:
-    """(gram, anywhere, outside): runs that enough pages of a host have, anywhere or outside their main parts."""
-    grams, n, out = (np.concatenate([np.frombuffer(b, t) for b in got[c].to_pylist()]) for c, t in (("grams", np.uint64), ("n", np.int32), ("out", np.int32)))
+    """(gram, anywhere, outside): runs that enough pages of a host have, outside their main parts, or anywhere if some page has no main part."""
+    grams = np.concatenate([_unplanes(b) for b in got["grams"].to_pylist()])
+    n, out, open_ = (np.concatenate([np.frombuffer(b, np.uint8) for b in got[c].to_pylist()]).astype(np.int64) for c in ("n", "out", "open"))
     order = np.argsort(grams, kind="stable")
     at = np.flatnonzero(np.concatenate(([True], grams[order][1:] != grams[order][:-1])))
-    n, out = np.add.reduceat(n[order], at), np.add.reduceat(out[order], at)
-    keep = n >= least
-    return pa.table({"gram": pa.array(grams[order][at][keep].view(np.int64)), "anywhere": pa.array(n[keep] >= least), "outside": pa.array(out[keep] >= least)})
+    n, out, open_ = (np.add.reduceat(c[order], at) for c in (n, out, open_))
+    anywhere, outside = (n >= least) & (open_ > 0), out >= least
+    keep = anywhere | outside
+    return pa.table({"gram": pa.array(grams[order][at][keep].astype(np.int64)), "anywhere": pa.array(anywhere[keep]), "outside": pa.array(outside[keep])})
 
 
 def uncovered(texts: list[str], runs: np.ndarray, known: np.ndarray, size: int) -> list[str]:
@@ -250,6 +282,8 @@ def uncovered(texts: list[str], runs: np.ndarray, known: np.ndarray, size: int)
 
 def repeated_runs(pages: DataFrame, size: int = 8, min_pages: int = 3, group_bytes: int = GROUP_BYTES) -> DataFrame:
     """(gram, anywhere, outside) over all pages (id, host, html): what the suffix arrays of the hosts find repeated."""
+    if not 0 < min_pages < 256:
+        raise ValueError("min_pages is from 1 to 255")
     bytes_ = F.coalesce(F.octet_length("html"), F.lit(0)).cast("long")
     hosts = pages.groupBy("host").agg(F.sum(bytes_).alias("bytes"))
     total = int(hosts.agg(F.coalesce(F.sum("bytes"), F.lit(0))).first()[0])
@@ -261,12 +295,13 @@ def repeated_runs(pages: DataFrame, size: int = 8, min_pages: int = 3, group_byt
 
     def streams(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            made = [_main(page)[1:] for page in batch.column(1).to_pylist()]
-            lists = [pa.array([m[k] for m in made], pa.list_(pa.string())) for k in (0, 1)]
-            yield pa.record_batch([batch.column(0), *lists, batch.column(2), batch.column(3)], ["host", "texts", "rest", "split", "bucket"])
+            host, page, split, bucket = (batch.column(k).to_pylist() for k in range(4))
+            made = list(_pack((b, h, s, *_main(x)) for h, x, s, b in zip(host, page, split, bucket, strict=True)))
+            if made:
+                kinds = [pa.int64(), *[pa.binary()] * 4]
+                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), kinds, strict=True)], ["bucket", "blob", "lengths", "hosts", "marks"])
 
-    parted = dealt.mapInArrow(streams, "host long, texts array<string>, rest array<string>, split boolean, bucket long")
-    packed = parted.groupBy("bucket").applyInArrow(lambda got: host_runs(got, size, groups, min_pages), "p int, grams binary, n binary, out binary")
+    packed = dealt.mapInArrow(streams, _PAGES).groupBy("bucket").applyInArrow(lambda got: host_runs(got, size, groups, min_pages), _PACKED)
     return packed.groupBy("p").applyInArrow(lambda got: summed_runs(got, min_pages), "gram long, anywhere boolean, outside boolean")
 
 
@@ -281,7 +316,8 @@ def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str =
     repeat between articles but page furniture lies outside them as well. Covered blocks go whole, also together with their neighbours, and runs go from within a block.
 
     Pages lie in groups of about ``group_bytes``; a host with more is split, and what its groups find is summed, so the result does not
-    depend on the dealing. Repeated runs reach the pages as a filter of fixed size; only pages that it stops are joined with the runs.
+    depend on the dealing. Up to a counted ``EXACT_RUNS``, repeated runs go to every task; beyond, they reach the pages as a filter of
+    fixed size, and only pages that it stops are joined with the runs.
 
     Null html is an empty page; null or odd urls share the host "". Repeated rows are pages of their own.
     """
@@ -289,21 +325,59 @@ def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str =
     host = F.xxhash64(F.lower(F.regexp_extract(F.coalesce(url, F.lit("")), HOST, 1)))
     raw = pages.select(F.col(id_col).cast("long").alias("id"), url.alias("url"), F.col(html_col).cast("string").alias("html"), host.alias("host"))
     repeated = materialise(repeated_runs(raw, size, min_pages, group_bytes), "runs")
-    maps = key_filter(repeated, F.col("gram"), FILTER_BITS).collect()  # at most FILTER_BITS bits
+    n_runs = repeated.count()
+    sc = raw.sparkSession.sparkContext
+
+    def known_of(grams: np.ndarray, table: np.ndarray) -> np.ndarray:
+        at = np.minimum(np.searchsorted(table, grams), len(table) - 1)
+        return grams[table[at] == grams]
+
+    def own_runs(texts: list[str], seen: _Words, roll: _Roller, at: int) -> np.ndarray:
+        return (_own(_runs(texts, size, seen, roll), at) >> np.uint64(8)).view(np.int64)
+
+    def finished(batches: Iterator[pa.RecordBatch], known: Callable[[np.ndarray, bool, object], np.ndarray], pages_in: bool) -> Iterator[pa.RecordBatch]:
+        """The last step, over raw pages or over held ones with the runs they were joined with."""
+        seen, roll = _Words(), _Roller(_BASES[0])
+        for batch in batches:
+            made = []
+            for row in zip(*(batch.column(k).to_pylist() for k in range(batch.num_columns)), strict=True):
+                page_id, address, at = row[:3]
+                open_, texts = _main(row[3])[:2] if pages_in else row[3:5]
+                runs = own_runs(texts, seen, roll, at)
+                told = known(runs, open_, row[-1])
+                made.append((page_id, address, "\n\n".join(uncovered(texts, runs, told, size) if len(told) else texts)))
+            if made:
+                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), [pa.int64(), pa.string(), pa.string()], strict=True)], ["id", "url", "text"])
+
+    out = "id long, url string, text string"
+    if n_runs <= EXACT_RUNS:
+        rows = repeated.collect()  # at most EXACT_RUNS, by count
+        tables = [np.sort(np.array([r["gram"] for r in rows if r[which]], np.int64)) for which in ("outside", "anywhere")]
+        shared = sc.broadcast(tables)
+
+        def told(runs: np.ndarray, open_: bool, _: object) -> np.ndarray:
+            table = shared.value[int(open_)]
+            return known_of(runs, table) if len(table) else table
+
+        done = raw.select("id", "url", "host", "html").mapInArrow(lambda batches: finished(batches, told, True), out)
+        return done.select(F.col("id").alias(id_col), F.col("url").alias(url_col), "text", F.char_length("text").cast("long").alias("n_chars"))
+
+    wanted = repeated.select(F.explode(F.array_compact(F.array(F.when(F.col("outside"), F.col("gram")), F.when(F.col("anywhere"), -F.col("gram") - 1)))).alias("gram"))
     bits = np.zeros(FILTER_BITS // 8, np.uint8)
-    for row in maps:
+    for row in key_filter(wanted, F.col("gram"), FILTER_BITS).collect():  # at most FILTER_BITS bits
         bits[row["_row"] * 4096 : row["_row"] * 4096 + len(row["_map"])] = np.frombuffer(row["_map"], np.uint8)
-    shared = raw.sparkSession.sparkContext.broadcast(bits)
+    shared = sc.broadcast(bits)
 
     def extract(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         known = shared.value
         seen, roll = _Words(), _Roller(_BASES[0])
         for batch in batches:
             made = []
-            for page_id, address, page, at in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
+            for page_id, address, at, page in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
                 open_, texts, _ = _main(page)
-                spot = _own(_runs(texts, size, seen, roll), at) % np.uint64(FILTER_BITS)
-                hit = bool((known[spot >> np.uint64(3)] >> (spot & np.uint64(7)).astype(np.uint8) & 1).any())
+                spot = own_runs(texts, seen, roll, at)
+                spot = np.mod(-spot - 1 if open_ else spot, FILTER_BITS)
+                hit = bool((known[spot >> 3] >> (spot & 7).astype(np.uint8) & 1).any())
                 made.append((page_id, address, at, open_, hit, texts))
             kinds = [pa.int64(), pa.string(), pa.int64(), pa.bool_(), pa.bool_(), pa.list_(pa.string())]
             if made:
@@ -313,23 +387,14 @@ def extract_main_text(pages: DataFrame, id_col: str = "page_id", url_col: str =
         seen, roll = _Words(), _Roller(_BASES[0])
         for batch in batches:
             for key, at, open_, texts in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
-                grams = np.unique(_own(_runs(texts, size, seen, roll), at)).view(np.int64)
+                grams = np.unique(own_runs(texts, seen, roll, at))
                 yield pa.record_batch([pa.array(np.full(len(grams), key, np.int64)), pa.array([open_] * len(grams), pa.bool_()), pa.array(grams)], ["key", "open", "gram"])
 
-    def strip(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen, roll = _Words(), _Roller(_BASES[0])
-        for batch in batches:
-            made = []
-            for page_id, address, at, texts, grams in zip(*(batch.column(k).to_pylist() for k in range(5)), strict=True):
-                known = np.array(grams or [], np.int64).view(np.uint64)
-                made.append((page_id, address, "\n\n".join(uncovered(texts, _own(_runs(texts, size, seen, roll), at), known, size) if len(known) else texts)))
-            if made:
-                yield pa.record_batch([pa.array(c, k) for c, k in zip(zip(*made, strict=True), [pa.int64(), pa.string(), pa.string()], strict=True)], ["id", "url", "text"])
-
-    found = raw.mapInArrow(extract, "id long, url string, host long, open boolean, hit boolean, texts array<string>")
+    found = raw.select("id", "url", "host", "html").mapInArrow(extract, "id long, url string, host long, open boolean, hit boolean, texts array<string>")
     held = materialise(found.where("hit").withColumn("key", F.xxhash64("id", "host", "open", "texts")), "held-pages")
     grams = held.select("key", "host", "open", "texts").mapInArrow(runs_of, "key long, open boolean, gram long")
     known = grams.join(repeated, "gram").where("if(open, anywhere, outside)").groupBy("key").agg(F.collect_set("gram").alias("grams"))
-    stripped = held.join(known, "key", "left").select("id", "url", "host", "texts", "grams").mapInArrow(strip, "id long, url string, text string")
+    joined = held.join(known, "key", "left").select("id", "url", "host", "open", "texts", "grams")
+    stripped = joined.mapInArrow(lambda batches: finished(batches, lambda runs, open_, got: np.array(got or [], np.int64), False), out)
     done = found.where("not hit").select("id", "url", F.array_join("texts", "\n\n").alias("text")).unionByName(stripped)
     return done.select(F.col("id").alias(id_col), F.col("url").alias(url_col), "text", F.char_length("text").cast("long").alias("n_chars"))

@@ -14,12 +14,13 @@ from treebasin.llm.substring_dedup import PART_BYTES
 from treebasin.operators.components import connected_components
 from treebasin.session import materialise
 
-#: Most edits between linked lines, and the characters a line needs to be compared by edits.
-EDITS, MIN_CHARS = 2, 16
+#: Most edits between linked lines by the characters of the shorter one: (from, edits). Below the first only equal lines link.
+BANDS = ((6, 1), (16, 2), (200, 3))
 #: Characters of a batch of lines, and candidate pairs looked at in one step.
 BATCH_CHARS, BLOCK = 2_000_000, 1 << 20
 _BASE = 0x9E3779B97F4A7C15
 _WIRE = "p int, keys binary, ids binary, bags binary"
+Bands = tuple[tuple[int, int], ...]
 
 
 def within_edits(a: str, b: str, most: int) -> bool:
@@ -123,28 +124,41 @@ def _keys(lines: list[str], edits: int) -> tuple[np.ndarray, np.ndarray, np.ndar
     return np.concatenate(keys), np.concatenate(owners), bags
 
 
-def _emit(parts: int, edits: int, min_chars: int):
+def reach(bands: Bands) -> list[tuple[int, float, int]]:
+    """(from, to, edits) of the lines that each band compares: a longer partner may lie in the next band."""
+    ends = [start - 1 + edits for (_, edits), (start, _) in zip(bands, bands[1:], strict=False)]
+    return [(start, end, edits) for (start, edits), end in zip(bands, [*ends, float("inf")], strict=True)]
+
+
+def edits_for(chars: int, bands: Bands = BANDS) -> int:
+    """Most edits for a pair whose shorter line has so many characters."""
+    return max((edits for start, edits in bands if chars >= start), default=0)
+
+
+def _emit(parts: int, bands: Bands):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from xxhash import xxh64_intdigest
 
         seen: set[int] = set()
-        lines, ids, held = [], [], 0
+        wide = reach(bands)
+        lines, ids, held = [[] for _ in wide], [[] for _ in wide], [0] * len(wide)
 
-        def flush() -> pa.RecordBatch:
-            keys, owners, bags = _keys(lines, edits)
-            own = np.array(ids, np.uint64)
+        def flush(b: int) -> pa.RecordBatch:
+            keys, owners, bags = _keys(lines[b], wide[b][2])
+            own = np.array(ids[b], np.uint64)
+            lines[b], ids[b], held[b] = [], [], 0
             p = ((keys >> np.uint64(20)) % np.uint64(parts)).astype(np.int64)
             order = np.argsort(p, kind="stable")
             keys, owners = keys[order], owners[order]
             cuts = np.searchsorted(p[order], np.arange(parts + 1))
-            rows = [(k, keys[a:b].tobytes(), own[owners[a:b]].tobytes(), bags[owners[a:b]].tobytes()) for k, (a, b) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if a < b]
+            rows = [(b * parts + k, keys[i:j].tobytes(), own[owners[i:j]].tobytes(), bags[owners[i:j]].tobytes()) for k, (i, j) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if i < j]
             kinds = [pa.int32(), pa.binary(), pa.binary(), pa.binary()]
             return pa.record_batch([pa.array(c, k) for c, k in zip(zip(*rows, strict=True), kinds, strict=True)], ["p", "keys", "ids", "bags"])
 
         for batch in batches:
             for text in batch.column(0).to_pylist():
                 for line in (text or "").split("\n"):
-                    if len(line) < min_chars:
+                    if len(line) < wide[0][0]:
                         continue
                     h = xxh64_intdigest(line.encode(), 42)
                     if h in seen:
@@ -152,14 +166,16 @@ def _emit(parts: int, edits: int, min_chars: int):
                     if len(seen) > 1_000_000:
                         seen.clear()
                     seen.add(h)
-                    lines.append(line)
-                    ids.append(h)
-                    held += len(line)
-                    if held >= BATCH_CHARS:
-                        yield flush()
-                        lines, ids, held = [], [], 0
-        if lines:
-            yield flush()
+                    for b, (start, end, _) in enumerate(wide):
+                        if start <= len(line) <= end:
+                            lines[b].append(line)
+                            ids[b].append(h)
+                            held[b] += len(line) * (wide[b][2] - 1 or 1)
+                            if held[b] >= BATCH_CHARS:
+                                yield flush(b)
+        for b in range(len(wide)):
+            if lines[b]:
+                yield flush(b)
 
     return run
 
@@ -173,10 +189,11 @@ def _bag_gap(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return out
 
 
-def _candidates(edits: int):
-    """Hash partition side: index and probe entries that meet on a key and whose bags allow the edits; each pair once."""
+def _candidates(parts: int, bands: Bands):
+    """Hash partition side: index and probe entries of a band that meet on a key and whose bags allow its edits; each pair once."""
 
-    def run(got: pa.Table) -> pa.Table:
+    def run(key: tuple, got: pa.Table) -> pa.Table:
+        edits = bands[key[0].as_py() // parts][1]
         keys, ids, bags = (np.concatenate([np.frombuffer(b, np.uint64) for b in got[c].to_pylist()]) for c in ("keys", "ids", "bags"))
         order = np.lexsort((ids, keys))
         keys, ids, bags = keys[order], ids[order], bags[order]
@@ -197,44 +214,44 @@ def _candidates(edits: int):
             near = (ids[index] != ids[probe]) & (_bag_gap(bags[index], bags[probe]) <= 2 * edits)
             a, b = ids[index[near]], ids[probe[near]]
             found = np.unique(np.concatenate((found, np.stack((np.minimum(a, b), np.maximum(a, b)))), axis=1), axis=1)
-        return pa.table({"a": pa.array(found[0].view(np.int64)), "b": pa.array(found[1].view(np.int64))})
+        return pa.table({"a": pa.array(found[0].view(np.int64)), "b": pa.array(found[1].view(np.int64)), "most": pa.array(np.full(found.shape[1], edits, np.int32))})
 
     return run
 
 
-def near_lines(docs: DataFrame, text_col: str = "text", edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:
-    """(a, b): ids of different lines of at least ``min_chars`` characters that are at most ``edits`` edits apart, each pair once.
+def near_lines(docs: DataFrame, text_col: str = "text", bands: Bands = BANDS) -> DataFrame:
+    """(a, b): ids of different lines that are at most so many edits apart as the shorter one's band allows, each pair once.
 
-    The id of a line is Spark's xxhash64 of its text. Lines that lie within ``edits`` share a whole segment at a place the
+    The id of a line is Spark's xxhash64 of its text. Lines that lie within the edits share a whole segment at a place the
     probes reach. Entries move packed, about 24 bytes each; only the texts of candidates move.
     """
     size = docs.agg(F.coalesce(F.sum(F.octet_length(text_col)), F.lit(0))).first()[0]
     parts = max(4, -(-int(size) // PART_BYTES))
-    pairs = docs.select(F.col(text_col).alias("body")).mapInArrow(_emit(parts, edits, min_chars), _WIRE).groupBy("p").applyInArrow(_candidates(edits), "a long, b long")
-    pairs = materialise(pairs.distinct(), "candidates")
+    pairs = docs.select(F.col(text_col).alias("body")).mapInArrow(_emit(parts, bands), _WIRE).groupBy("p").applyInArrow(_candidates(parts, bands), "a long, b long, most int")
+    pairs = materialise(pairs.groupBy("a", "b").agg(F.max("most").alias("most")), "candidates")
     wanted = pairs.select(F.col("a").alias("id")).unionByName(pairs.select(F.col("b").alias("id"))).distinct()
-    lines = docs.select(F.explode(F.split(F.col(text_col), "\n")).alias("line")).where(F.char_length("line") >= min_chars).withColumn("id", F.xxhash64("line"))
+    lines = docs.select(F.explode(F.split(F.col(text_col), "\n")).alias("line")).where(F.char_length("line") >= bands[0][0]).withColumn("id", F.xxhash64("line"))
     lines = passes_filter(lines, F.col("id"), key_filter(wanted, F.col("id")), "maybe").where("maybe").select("id", "line")
     texts = lines.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("line").alias("line"))
     texts = materialise(texts, "lines")
 
     def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            near = [within_edits(x.as_py(), y.as_py(), edits) for x, y in zip(batch.column(2), batch.column(3), strict=True)]
+            near = [within_edits(x.as_py(), y.as_py(), most.as_py()) for x, y, most in zip(batch.column(2), batch.column(3), batch.column(4), strict=True)]
             yield batch.filter(pa.array(near, pa.bool_())).select(["a", "b"])
 
     both = pairs.join(texts.select(F.col("id").alias("a"), F.col("line").alias("x")), "a").join(texts.select(F.col("id").alias("b"), F.col("line").alias("y")), "b")
-    return materialise(both.select("a", "b", "x", "y").mapInArrow(verify, "a long, b long"), "near")
+    return materialise(both.select("a", "b", "x", "y", "most").mapInArrow(verify, "a long, b long"), "near")
 
 
-def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:
+def line_dedup(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", bands: Bands = BANDS) -> DataFrame:
     """One row per non-empty line: id, line_no (from 0), class_doc_id, class_line_no, n_links, kept.
 
-    Lines are parted by line feeds. Lines within ``edits`` edits are linked; shorter than ``min_chars`` only equal ones are. A
+    Lines are parted by line feeds. Lines within the edits of the shorter one's band are linked; below the first band only equal ones are. A
     class is what links reach; it is named by its first line in order of (id, line_no), the one that stays. ``n_links``
     counts the different lines a line is linked to. Null and empty texts have no lines. A null id sorts first.
     """
-    near = near_lines(docs, text_col, edits, min_chars)
+    near = near_lines(docs, text_col, bands)
     classes = connected_components(near, "a", "b")
     ends = near.select(F.col("a").alias("id")).unionByName(near.select(F.col("b").alias("id")))
     known = classes.join(ends.groupBy("id").agg(F.count(F.lit(1)).alias("n_links")), classes["node"] == F.col("id")).select("node", "component", "n_links")
