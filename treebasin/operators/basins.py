@@ -35,6 +35,12 @@ def descent(pts: DataFrame, arcs: DataFrame, metric: str = "plane") -> DataFrame
     return pts.select("pid").join(best, "pid", "left").select("pid", F.coalesce(-F.col("b.nq"), F.col("pid")).alias("parent"), F.col("b.slope").alias("slope"))
 
 
+def descent_pointers(pts: DataFrame, metric: str = "plane") -> DataFrame:
+    """(pid, parent) as :func:`descent`, found on tiles; ``pts`` has r and f."""
+    best = tiles.steepest(pts, ("f",), metric).select("pid", "parent")
+    return pts.select("pid").join(best, "pid", "left").select("pid", F.coalesce("parent", "pid").alias("parent"))
+
+
 def minima(pts: DataFrame, arcs: DataFrame) -> DataFrame:
     """Points without a lower neighbour."""
     return pts.join(arcs.where(_lower()).select(F.col("p").alias("pid")).distinct(), "pid", "left_anti")

@@ -20,9 +20,7 @@ def relabel(labels: DataFrame, moves: DataFrame | None, merged: DataFrame) -> Da
 def density_basins(pts: DataFrame, eps: int | DataFrame, metric: str = "plane") -> DataFrame:
     """Points with r, f and root: the watershed of the density field."""
     field = materialise(density(pts, eps, metric), "density")
-    best = tiles.steepest(field, ("f",), "plane").select("pid", "parent")
-    parents = field.select("pid").join(best, "pid", "left").select("pid", F.coalesce("parent", "pid").alias("parent"))
-    return materialise(field.join(basins.chase(parents), "pid"), "basins")
+    return materialise(field.join(basins.chase(basins.descent_pointers(field)), "pid"), "basins")
 
 
 def cluster_pairs(based: DataFrame, merge_flat: bool = True) -> tuple[DataFrame, DataFrame, DataFrame | None]:

@@ -608,6 +608,42 @@ def cost_counters(spark, sf):
     return n.join(arcs, "area_id").join(pairs, "area_id").join(clustered(spark, sf).groupBy("area_id").agg(F.count_distinct("cid").alias("clusters")), "area_id")
 
 
+@register("understory")
+def understory(spark, sf):
+    """A four-metre tree under the rim of a tall one, by each method: regions, and whether some region is mostly the small tree's and holds most of it."""
+    tall = [(0, i, (i % 7) * 150 + (i * 37) % 50 - 600, (i % 5) * 150 - 300, 8000 + 40 * i, 1) for i in range(300)]
+    low = [(0, 1000 + i, 1500 + (i * 53) % 400, (i * 29) % 400 - 200, 600 + 17 * i, 2) for i in range(200)]
+    pts = materialise(spark.createDataFrame(tall + low, "area_id int, pid long, x long, y long, z long, tree_id long"), "understory")
+    model = materialise(raster.chm(pts), "chm")
+    seeds = materialise(raster.tops(model), "tops")
+    out = None
+    for name in METHODS:
+        lab = segment.find_trees(pts, "top", eps=500) if name == "two_phase" else pointwise.topdown(pts) if name == "topdown" else _raster(name, pts, model, seeds, **GRIDS[name][0])
+        small, n = F.count_if((T("tree_id") == 2) & T("seg").isNotNull()), F.count_if(T("seg").isNotNull())
+        seg = lab.groupBy("seg").agg(small.alias("small"), n.alias("n"))
+        one = seg.agg(F.count_if(T("n") >= 20).alias("regions"), F.coalesce(F.max((T("small") * 2 > T("n")) & (T("small") > 100)), F.lit(False)).alias("small_apart"))
+        part = one.select(F.lit(name).alias("method"), "*", F.lit(len(low)).alias("points_of_small"), F.lit(len(tall)).alias("points_of_tall"))
+        out = part if out is None else out.unionByName(part)
+    return out
+
+
+@register("scaling")
+def scaling(spark, sf):
+    """Seconds of phase one on an eighth, a quarter, half and all of the returns, the radius scaled to the same mean degree; and of the pointer rounds beside one task."""
+    rows = []
+    for thin in (8, 4, 2, 1):
+        pts = points(spark, sf, "cone", thin)
+        n, radius = pts.count(), int(S.EPS * thin**0.5)
+        planned, ran = evaluate.timed(lambda pts=pts, radius=radius: segment.phase1(pts, radius))
+        rows.append((f"phase one, 1/{thin}", n, planned + ran))
+    b = based(spark, sf)
+    parents = materialise(basins.descent_pointers(b), "parents")
+    for name, small in (("pointers in one task", 1 << 30), ("pointers in rounds", 0)):
+        planned, ran = evaluate.timed(lambda small=small: basins.chase(parents, small=small))
+        rows.append((name, parents.count(), planned + ran))
+    return spark.createDataFrame(rows, "what string, n long, seconds double")
+
+
 @register("three_trees")
 def three_trees(spark, sf):
     """How many regions each side and their intersection have, per planting group of the vase-shaped forest: three bottoms, one crown, three trees."""
