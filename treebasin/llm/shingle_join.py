@@ -142,21 +142,23 @@ def _frequencies(got: pa.Table) -> pa.Table:
 
 
 def _prefix(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """(h, node, n): the part of a set's rarest shingles of which a near set must have one. Those that no other set has come first and need no row."""
+    """(h, node, n, s): the part of a set's rarest shingles of which a near set must have one, and how many of its shingles any other has. Those that no other set has come first and need no row."""
     for batch in batches:
-        out_h, out_node, out_n = [], [], []
+        out_h, rows = [], []
         for node, n, parts, often in zip(*(batch.column(k).to_pylist() for k in range(4)), strict=True):
             h = np.concatenate([np.frombuffer(b, np.uint64) for b in parts])
             f = np.concatenate([np.frombuffer(b, np.int32) for b in often])
-            take = n - -(-UP * n // DOWN) + 1 - (n - len(h))
+            shared = len(h)
+            take = n - -(-UP * n // DOWN) + 1 - (n - shared)
             if take <= 0:
                 continue
             h = h[np.lexsort((h, f))[:take]]
             out_h.append(h)
-            out_node.append(np.full(len(h), node, np.int64))
-            out_n.append(np.full(len(h), n, np.int64))
+            rows.append((node, n, shared, len(h)))
         if out_h:
-            yield pa.record_batch([pa.array(np.concatenate(out_h).view(np.int64)), pa.array(np.concatenate(out_node)), pa.array(np.concatenate(out_n))], ["h", "node", "n"])
+            node, n, shared, many = (np.array(c, np.int64) for c in zip(*rows, strict=True))
+            cols = [np.concatenate(out_h).view(np.int64), *(np.repeat(c, many) for c in (node, n, shared))]
+            yield pa.record_batch([pa.array(c) for c in cols], ["h", "node", "n", "s"])
 
 
 def similar(a: np.ndarray, b: np.ndarray) -> bool:
@@ -200,21 +202,18 @@ def near_sets(some: DataFrame, budget: int = 3) -> DataFrame:
     What the trie of fingerprints proposes is compared first; what that joins need not meet again.
 
     Two sets of similarity t share at least t of either, so similar sets meet in the shingles that are left when t of
-    each are set aside, taken in one order, rare ones first. Of a shingle's list each set is compared with the first
-    one, then, unless already joined to it, with the last one; then all pairs of a list whose sets are in different components. So
-    a large group of near copies gives no pairs by the square.
+    each are set aside, taken in one order, rare ones first. Of a shingle's list each set is compared with the one that
+    has the fewest shingles of its own, then, unless already joined to it, with the first and the last one; then pairs whose sets are in different components,
+    as far as their sizes and what they can share at all allow the similarity. So a large group of near copies gives no pairs by the square.
     """
     often = _exchange(some, _frequencies, np.uint64, "node long, hashes binary, often binary")
     often = often.groupBy("node").agg(F.collect_list(F.struct("hashes", "often")).alias("parts")).join(some.select("node", "n"), "node")
-    rare = often.select("node", "n", "parts.hashes", "parts.often").mapInArrow(_prefix, "h long, node long, n long")
+    rare = often.select("node", "n", "parts.hashes", "parts.often").mapInArrow(_prefix, "h long, node long, n long, s long")
     lists = materialise(rare.withColumn("c", F.col("node")), "rare-shingles")
-    close = f"{DOWN} * least({{0}}, {{1}}) >= {UP} * greatest({{0}}, {{1}})"
+    # what two sets share is at most what either shares with any
+    may = f"({DOWN} * least({{0}}.n, {{1}}.n) >= {UP} * greatest({{0}}.n, {{1}}.n) and {UP + DOWN} * least({{0}}.s, {{1}}.s) >= {UP} * ({{0}}.n + {{1}}.n))"
     found: list[DataFrame] = []
 
-    def mixed() -> DataFrame:
-        ends = lists.groupBy("h").agg(F.min("c").alias("low"), F.max("c").alias("high"), F.min(F.struct("node", "c", "n")).alias("first"), F.max(F.struct("node", "c", "n")).alias("last"))
-        return ends.where("low < high").drop("low", "high")
-
     def verified(pairs: DataFrame) -> None:
         x, y = (some.select(F.col("node").alias(c), F.col("hashes").alias(f"{c}_hashes")) for c in "uv")
         ordered = pairs.select(F.least("a", "b").alias("u"), F.greatest("a", "b").alias("v")).distinct()
@@ -222,18 +221,23 @@ def near_sets(some: DataFrame, budget: int = 3) -> DataFrame:
 
     def regroup() -> DataFrame:
         comps = connected_components(reduce(DataFrame.unionByName, found))
-        return materialise(lists.drop("c").join(comps, "node", "left").select("h", "node", "n", F.coalesce("component", "node").alias("c")), "lists")
+        return materialise(lists.drop("c").join(comps, "node", "left").select("h", "node", "n", "s", F.coalesce("component", "node").alias("c")), "lists")
 
     verified(proposed(some, budget))
     lists = regroup()
-    for end in ("first", "last"):
-        star = lists.join(mixed().select("h", F.col(end).alias("e")), "h").where(F.expr("c <> e.c and " + close.format("n", "e.n")))
+    own = F.expr("(n - s) / n")
+    for hub in (F.min(F.struct(own.alias("own"), "node", "c", "n", "s")), F.min(F.struct("node", "c", "n", "s")), F.max(F.struct("node", "c", "n", "s"))):
+        ends = lists.groupBy("h").agg(F.min("c").alias("low"), F.max("c").alias("high"), hub.alias("e")).where("low < high").select("h", "e")
+        star = lists.withColumn("m", F.struct("n", "s")).join(ends, "h").where(F.expr("c <> e.c and " + may.format("m", "e")))
         verified(star.select(F.col("node").alias("a"), F.col("e.node").alias("b")))
         lists = regroup()
-    groups = lists.join(mixed().select("h"), "h").groupBy("h", "c").agg(F.collect_list(F.struct("node", "n")).alias("members"))
-    met = groups.join(groups.select("h", F.col("c").alias("d"), F.col("members").alias("others")), "h").where("c < d")
-    near = f"transform(filter(others, o -> {close.format('o.n', 'm.n')}), o -> o.node)"
-    verified(met.select(F.explode("members").alias("m"), "others").select(F.col("m.node").alias("a"), F.explode(F.expr(near)).alias("b")))
+    mixed = lists.groupBy("h").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low < high").select("h")
+    groups = lists.join(mixed, "h").groupBy("h", "c").agg(F.collect_list(F.struct("node", "n", "s")).alias("members"), F.struct(F.min("n").alias("n"), F.max("s").alias("s")).alias("best"), F.max("n").alias("most"))
+    others = groups.select("h", F.col("c").alias("d"), F.col("members").alias("others"), F.col("best").alias("o_best"), F.col("most").alias("o_most"))
+    apart = f"c < d and {DOWN} * least(most, o_most) >= {UP} * greatest(best.n, o_best.n) and {UP + DOWN} * least(best.s, o_best.s) >= {UP} * (best.n + o_best.n)"
+    met = groups.join(others, "h").where(apart)
+    pairs = "flatten(transform(members, m -> transform(filter(others, o -> " + may.format("o", "m") + "), o -> struct(m.node as a, o.node as b))))"
+    verified(met.select(F.inline(F.expr(pairs))))
     return reduce(DataFrame.unionByName, found)
 
 
