@@ -24,6 +24,8 @@ from treebasin.session import discard, materialise
 UP, DOWN = 4, 5
 #: Shingles that one exchanged row holds at most, about.
 CHUNK = 1 << 20
+#: Bits of a set's bitmap (a multiple of 64).
+SKETCH_BITS = 1024
 _BASE = 0x9E3779B97F4A7C15
 
 
@@ -117,11 +119,28 @@ def _sorted_runs(got: pa.Table, kind: type) -> tuple[np.ndarray, np.ndarray, np.
     return h, owner, np.bincount(run)[run]
 
 
-def _alone(got: pa.Table) -> pa.Table:
-    """How many shingles of each set no other set has. Cut hashes that fall together make it less, never more."""
-    _, owner, often = _sorted_runs(got, np.uint32)
-    nodes, n = np.unique(owner[often == 1], return_counts=True)
-    return pa.table({"node": pa.array(nodes), "alone": pa.array(n.astype(np.int64))})
+def _alone(parts: int):
+    """How many shingles of each set no other set has, packed by partition of the sets. Cut hashes that fall together make it less, never more."""
+
+    def run(got: pa.Table) -> pa.Table:
+        _, owner, often = _sorted_runs(got, np.uint32)
+        nodes, n = np.unique(owner[often == 1], return_counts=True)
+        q = (nodes.view(np.uint64) % np.uint64(parts)).astype(np.int64)
+        order = np.argsort(q, kind="stable")
+        nodes, n = nodes[order], n[order].astype(np.int32)
+        cuts = np.searchsorted(q[order], np.arange(parts + 1))
+        rows = [(k, nodes[i:j].tobytes(), n[i:j].tobytes()) for k, (i, j) in enumerate(zip(cuts[:-1], cuts[1:], strict=True)) if i < j]
+        kinds = [pa.int32(), pa.binary(), pa.binary()]
+        cols = zip(*rows, strict=True) if rows else ([], [], [])
+        return pa.table([pa.array(c, k) for c, k in zip(cols, kinds, strict=True)], names=["q", "nodes", "n"])
+
+    return run
+
+
+def _summed(got: pa.Table) -> pa.Table:
+    nodes, n = (np.concatenate([np.frombuffer(b, t) for b in got[c].to_pylist()]) for c, t in (("nodes", np.int64), ("n", np.int32)))
+    known, at = np.unique(nodes, return_inverse=True)
+    return pa.table({"node": pa.array(known), "alone": pa.array(np.bincount(at, weights=n).astype(np.int64))})
 
 
 def _frequencies(got: pa.Table) -> pa.Table:
@@ -161,6 +180,19 @@ def _prefix(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             yield pa.record_batch([pa.array(c) for c in cols], ["h", "node", "n", "s"])
 
 
+def _sketch(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """A bitmap of each set. A bit that one set has and another has not is a shingle that they do not share."""
+    for batch in batches:
+        made = []
+        for raw in batch.column(1):
+            bits = np.zeros(SKETCH_BITS // 64, np.uint64)
+            spot = np.frombuffer(raw.as_py(), np.uint64) % np.uint64(SKETCH_BITS)
+            np.bitwise_or.at(bits, (spot >> np.uint64(6)).astype(np.int64), np.uint64(1) << (spot & np.uint64(63)))
+            made.append(bits.view(np.int64).tolist())
+        if made:
+            yield pa.record_batch([batch.column(0), pa.array(made, pa.list_(pa.int64()))], ["node", "bits"])
+
+
 def similar(a: np.ndarray, b: np.ndarray) -> bool:
     """Whether two sets have a Jaccard similarity of at least ``UP / DOWN``."""
     both = len(np.intersect1d(a, b, assume_unique=True))
@@ -173,15 +205,19 @@ def _verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield batch.filter(pa.array(near, pa.bool_())).select(["u", "v"])
 
 
-def _exchange(sets: DataFrame, fold, kind: type, schema: str) -> DataFrame:
+def _parts(sets: DataFrame) -> int:
     size = sets.agg(F.coalesce(F.sum(F.octet_length("hashes")), F.lit(0))).first()[0]
-    parts = max(4, -(-int(size) // PART_BYTES))
+    return max(4, -(-int(size) // PART_BYTES))
+
+
+def _exchange(sets: DataFrame, parts: int, fold, kind: type, schema: str) -> DataFrame:
     return sets.select("node", "hashes").mapInArrow(_deal(parts, kind), "p int, hashes binary, owners binary, counts binary").groupBy("p").applyInArrow(fold, schema)
 
 
 def likely_sets(sets: DataFrame) -> DataFrame:
     """(node, n, hashes, fp), each set once: those of which other sets have enough shingles. The others, most of a corpus, are not shuffled."""
-    alone = _exchange(sets, _alone, np.uint32, "node long, alone long").groupBy("node").agg(F.sum("alone").alias("alone"))
+    parts = _parts(sets)
+    alone = _exchange(sets, parts, _alone(parts), np.uint32, "q int, nodes binary, n binary").groupBy("q").applyInArrow(_summed, "node long, alone long")
     sizes = sets.groupBy("node").agg(F.first("n").alias("n"))
     wanted = materialise(sizes.join(alone, "node", "left").where(f"{DOWN} * (n - coalesce(alone, 0)) >= {UP} * n").select("node"), "likely")
     maybe = passes_filter(sets, F.col("node"), key_filter(wanted, F.col("node")), "maybe").where("maybe").select("node", "n", "hashes", "fp")
@@ -204,9 +240,9 @@ def near_sets(some: DataFrame, budget: int = 3) -> DataFrame:
     Two sets of similarity t share at least t of either, so similar sets meet in the shingles that are left when t of
     each are set aside, taken in one order, rare ones first. Of a shingle's list each set is compared with the one that
     has the fewest shingles of its own, then, unless already joined to it, with the first and the last one; then pairs whose sets are in different components,
-    as far as their sizes and what they can share at all allow the similarity. So a large group of near copies gives no pairs by the square.
+    as far as their sizes, what they can share at all, and bitmaps of their shingles allow the similarity. So a large group of near copies gives no pairs by the square.
     """
-    often = _exchange(some, _frequencies, np.uint64, "node long, hashes binary, often binary")
+    often = _exchange(some, _parts(some), _frequencies, np.uint64, "node long, hashes binary, often binary")
     often = often.groupBy("node").agg(F.collect_list(F.struct("hashes", "often")).alias("parts")).join(some.select("node", "n"), "node")
     rare = often.select("node", "n", "parts.hashes", "parts.often").mapInArrow(_prefix, "h long, node long, n long, s long")
     lists = materialise(rare.withColumn("c", F.col("node")), "rare-shingles")
@@ -232,11 +268,16 @@ def near_sets(some: DataFrame, budget: int = 3) -> DataFrame:
         verified(star.select(F.col("node").alias("a"), F.col("e.node").alias("b")))
         lists = regroup()
     mixed = lists.groupBy("h").agg(F.min("c").alias("low"), F.max("c").alias("high")).where("low < high").select("h")
-    groups = lists.join(mixed, "h").groupBy("h", "c").agg(F.collect_list(F.struct("node", "n", "s")).alias("members"), F.struct(F.min("n").alias("n"), F.max("s").alias("s")).alias("best"), F.max("n").alias("most"))
+    left = materialise(lists.join(mixed, "h"), "mixed")
+    sketches = some.join(left.select("node").distinct(), "node", "left_semi").select("node", "hashes").mapInArrow(_sketch, "node long, bits array<long>")
+    left = left.join(sketches, "node")
+    groups = left.groupBy("h", "c").agg(F.collect_list(F.struct("node", "n", "s", "bits")).alias("members"), F.struct(F.min("n").alias("n"), F.max("s").alias("s")).alias("best"), F.max("n").alias("most"))
     others = groups.select("h", F.col("c").alias("d"), F.col("members").alias("others"), F.col("best").alias("o_best"), F.col("most").alias("o_most"))
     apart = f"c < d and {DOWN} * least(most, o_most) >= {UP} * greatest(best.n, o_best.n) and {UP + DOWN} * least(best.s, o_best.s) >= {UP} * (best.n + o_best.n)"
     met = groups.join(others, "h").where(apart)
-    pairs = "flatten(transform(members, m -> transform(filter(others, o -> " + may.format("o", "m") + "), o -> struct(m.node as a, o.node as b))))"
+    lacks = "aggregate(zip_with({0}.bits, {1}.bits, (x, y) -> bit_count(x & ~y)), 0, (t, v) -> t + v)"
+    both = f"{UP + DOWN} * least(m.n - {lacks.format('m', 'o')}, o.n - {lacks.format('o', 'm')}) >= {UP} * (m.n + o.n)"
+    pairs = "flatten(transform(members, m -> transform(filter(others, o -> " + may.format("o", "m") + " and " + both + "), o -> struct(m.node as a, o.node as b))))"
     verified(met.select(F.inline(F.expr(pairs))))
     return reduce(DataFrame.unionByName, found)
 
