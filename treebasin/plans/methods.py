@@ -490,10 +490,10 @@ _RATES = [*S.trees("cone", "top"), *_TOPS[_N:],
 RATED = ("two_phase", "voronoi", "raster_watershed_plain", "combined")
 
 
-def _rates(spark, sf, methods, mode: str, cloud: DataFrame, labelled) -> DataFrame:
+def _rates(spark, sf, methods, mode: str, cloud: DataFrame, labelled, at: str = "top") -> DataFrame:
     field, out = materialise(_field_trees(spark, sf), "field"), None
     for m in methods:
-        found = materialise(evaluate.trees(labelled(m)), "found")
+        found = materialise(evaluate.trees(labelled(m), at), "found")
         r = evaluate.rate(evaluate.match(evaluate.candidates(found, field), mode), field).join(found.groupBy("area_id").agg(F.count(F.lit(1)).alias("n_found")), "area_id").withColumn("method", F.lit(m))
         out = r if out is None else out.unionByName(r)
     return out.join(evaluate.area_density(cloud).select("area_id", "density_class"), "area_id").select("method", "area_id", "n_field", "n_matched", "n_found", "rate", "density_class")
@@ -532,7 +532,10 @@ def _raster(name: str, pts: DataFrame, model: DataFrame, seeds: DataFrame, **how
 
 
 def compared(spark, sf, shape: str = "cone", dominant: str = "top", thin: int = 1) -> tuple[DataFrame, DataFrame]:
-    """(rates, times) of the five methods on one forest: raster methods by the best of ``GRIDS``, whose search is their tuning time."""
+    """(rates, times) of the five methods on one forest: raster methods by the best of ``GRIDS``, whose search is their tuning time.
+
+    Trees of all methods are placed at their top or bottom, whichever is the reliable side.
+    """
 
     def make() -> tuple[DataFrame, DataFrame]:
         pts, field, rows = points(spark, sf, shape, thin), materialise(_field_trees(spark, sf), "field"), []
@@ -548,10 +551,10 @@ def compared(spark, sf, shape: str = "cone", dominant: str = "top", thin: int =
         model = materialise(raster.chm(pts), "chm")
         seeds = materialise(raster.tops(model), "tops")
         for name, grid in GRIDS.items():
-            best, _, spent = evaluate.grid_search(lambda name=name, **how: _raster(name, pts, model, seeds, **how), grid, field)
+            best, _, spent = evaluate.grid_search(lambda name=name, **how: _raster(name, pts, model, seeds, **how), grid, field, dominant)
             run(name, spent, len(best) + 2, lambda name=name, best=best: _raster(name, pts, materialise(raster.chm(pts), "chm"), seeds, **best))
         run("topdown", 0.0, 5, lambda: pointwise.topdown(pts))
-        rates = _rates(spark, sf, METHODS, "greedy", pts, labels.__getitem__)
+        rates = _rates(spark, sf, METHODS, "greedy", pts, labels.__getitem__, dominant)
         times = spark.createDataFrame(rows, "method string, seconds double, tuning_seconds double, user_parameters int")
         return materialise(rates, "rates"), materialise(times, "times")
 
